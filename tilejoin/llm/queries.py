@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontaminate, minhash, records, wordbpe
+from . import decontaminate, minhash, ngram_trie, records, wordbpe
 from .common import table
 
 VOCABULARY = "word_bpe_49k.json"
@@ -34,6 +34,10 @@ def op9_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.query(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
 
+def op10_ngram_trie(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return ngram_trie.query(table(spark, sf_dir, "documents"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {k: f for k, f in globals().items() if k.startswith("op") and callable(f)}
 
