@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontaminate, minhash, ngram_trie, records, wordbpe
+from . import decontaminate, main_text, minhash, ngram_trie, prefix_forest, records, toxicity, wordbpe
 from .common import table
 
 VOCABULARY = "word_bpe_49k.json"
@@ -18,10 +18,18 @@ def vocabulary() -> str:
     return _tokenizer_assets.path(VOCABULARY)
 
 
+def op1_prefix_forest(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return prefix_forest.query(table(spark, sf_dir, "embeddings"))
+
+
 def op2_word_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return wordbpe.query(table(spark, sf_dir, "documents"), vocabulary())
 
 
+def op3_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return main_text.query(table(spark, sf_dir, "pages"))
+
+
 def op4_minhash_components(spark: SparkSession, sf_dir: str) -> DataFrame:
     return minhash.query(table(spark, sf_dir, "documents"))
 
@@ -30,6 +38,10 @@ def op7_token_records(spark: SparkSession, sf_dir: str) -> DataFrame:
     return records.query(table(spark, sf_dir, "documents"), vocabulary())
 
 
+def op8_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity.query(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op9_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.query(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
