@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontaminate, main_text, minhash, ngram_trie, prefix_forest, records, toxicity, wordbpe
+from . import chat_tree, decontaminate, licenses, main_text, minhash, ngram_trie, prefix_forest, records, toxicity, wordbpe
 from .common import table
 
 VOCABULARY = "word_bpe_49k.json"
@@ -34,6 +34,14 @@ def op4_minhash_components(spark: SparkSession, sf_dir: str) -> DataFrame:
     return minhash.query(table(spark, sf_dir, "documents"))
 
 
+def op5_chat_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return chat_tree.query(table(spark, sf_dir, "conversations"))
+
+
+def op6_licenses(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return licenses.query(table(spark, sf_dir, "documents"))
+
+
 def op7_token_records(spark: SparkSession, sf_dir: str) -> DataFrame:
     return records.query(table(spark, sf_dir, "documents"), vocabulary())
 
