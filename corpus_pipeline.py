@@ -7,10 +7,14 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from tilejoin.llm import decontaminate, minhash, queries, wordbpe
+from tilejoin.llm import decontaminate, minhash, queries, toxicity, wordbpe
 from tilejoin.llm.common import scratch, table
 
 
+def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return toxicity.clean(docs, table(spark, sf_dir, "labels"))
+
+
 def drop_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return minhash.deduplicate(docs)
 
@@ -23,7 +27,7 @@ def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return wordbpe.query(docs, queries.vocabulary())
 
 
-STAGES = [("minhash", drop_copies), ("decontamination", drop_benchmark), ("encoding", encode)]
+STAGES = [("toxicity", drop_toxic), ("minhash", drop_copies), ("decontamination", drop_benchmark), ("encoding", encode)]
 
 #: SQL can express neither the trained classifier nor the vocabulary's merges.
 ORACLE_SQL = None
