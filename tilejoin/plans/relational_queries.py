@@ -123,12 +123,12 @@ query("agg_approx_distinct")(lambda s, d: table(s, d, "orders").groupBy("o_order
 query("agg_sketches")(lambda s, d: table(s, d, "orders").agg(F.hll_sketch_estimate(F.hll_sketch_agg("o_custkey")).alias("hll"), F.percentile_approx("o_totalprice", 0.5).alias("median"), F.size(F.histogram_numeric("o_totalprice", F.lit(5))).alias("bins")))
 
 # -- windows ---------------------------------------------------------------------------
-both("win_row_index", "SELECT p_partkey, p_brand, row_number() OVER (PARTITION BY p_brand ORDER BY p_partkey) - 1 AS i FROM {part}")
-both("win_rank_in_key", "SELECT o_orderkey, rank() OVER (PARTITION BY o_custkey ORDER BY o_orderpriority) AS r, dense_rank() OVER (PARTITION BY o_custkey ORDER BY o_orderpriority) AS dr FROM {orders}")
+both("win_row_index", "SELECT p_partkey, p_brand, CAST(row_number() OVER (PARTITION BY p_brand ORDER BY p_partkey) - 1 AS BIGINT) AS i FROM {part}")
+both("win_rank_in_key", "SELECT o_orderkey, CAST(rank() OVER (PARTITION BY o_custkey ORDER BY o_orderpriority) AS BIGINT) AS r, CAST(dense_rank() OVER (PARTITION BY o_custkey ORDER BY o_orderpriority) AS BIGINT) AS dr FROM {orders}")
 both("win_prefix_base", "SELECT o_custkey, o_orderkey, CAST(coalesce(sum(o_orderkey) OVER (PARTITION BY o_custkey ORDER BY o_orderkey ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS BIGINT) AS base FROM {orders}")
 both("win_moving_avg", "SELECT o_orderkey, round(avg(o_orderkey) OVER (PARTITION BY o_custkey ORDER BY o_orderkey ROWS BETWEEN 2 PRECEDING AND CURRENT ROW), 6) AS a FROM {orders}")
 both("win_lag_lead", "SELECT o_orderkey, lag(o_orderkey) OVER (PARTITION BY o_custkey ORDER BY o_orderkey) AS p, lead(o_orderkey, 2) OVER (PARTITION BY o_custkey ORDER BY o_orderkey) AS n FROM {orders}")
-both("win_ntile", "SELECT p_partkey, ntile(4) OVER (PARTITION BY p_type ORDER BY p_partkey) AS t FROM {part}")
+both("win_ntile", "SELECT p_partkey, CAST(ntile(4) OVER (PARTITION BY p_type ORDER BY p_partkey) AS BIGINT) AS t FROM {part}")
 both("win_percent_rank", "SELECT p_partkey, round(percent_rank() OVER (PARTITION BY p_type ORDER BY p_size), 9) AS pr, round(cume_dist() OVER (PARTITION BY p_type ORDER BY p_size), 9) AS cd FROM {part}")
 both("win_range_7d", "SELECT o_orderkey, count(*) OVER (PARTITION BY o_custkey ORDER BY k RANGE BETWEEN 100 PRECEDING AND CURRENT ROW) AS n FROM (SELECT o_orderkey, o_custkey, o_orderkey % 1000 AS k FROM {orders}) t")
 both("win_first_last", "SELECT o_orderkey, first_value(o_orderstatus) OVER w AS f, last_value(o_orderstatus) OVER w AS l FROM {orders} WINDOW w AS (PARTITION BY o_custkey ORDER BY o_orderkey ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)")
@@ -170,10 +170,10 @@ def matrix_equality(s, d):
 
 
 # -- scalar functions ------------------------------------------------------------------------
-both("fn_string", "SELECT p_partkey, upper(p_type) AS u, length(p_name) AS n, substr(p_name, 1, 3) AS s3, replace(p_brand, '#', '-') AS r, concat_ws('|', p_brand, p_type) AS c, md5(p_name) AS h, levenshtein(p_type, 'PROMO') AS lev, translate(p_type, 'AEIOU', 'aeiou') AS tr FROM {part}")
-both("fn_date", "SELECT o_orderkey, year(o_orderdate) AS y, month(o_orderdate) AS m, quarter(o_orderdate) AS q, day(o_orderdate) AS dd, CAST(date_trunc('month', o_orderdate) AS DATE) AS t FROM {orders}")
+both("fn_string", "SELECT p_partkey, upper(p_type) AS u, CAST(length(p_name) AS BIGINT) AS n, substr(p_name, 1, 3) AS s3, replace(p_brand, '#', '-') AS r, concat_ws('|', p_brand, p_type) AS c, md5(p_name) AS h, CAST(levenshtein(p_type, 'PROMO') AS BIGINT) AS lev, translate(p_type, 'AEIOU', 'aeiou') AS tr FROM {part}")
+both("fn_date", "SELECT o_orderkey, CAST(year(o_orderdate) AS BIGINT) AS y, CAST(month(o_orderdate) AS BIGINT) AS m, CAST(quarter(o_orderdate) AS BIGINT) AS q, CAST(day(o_orderdate) AS BIGINT) AS dd, CAST(date_trunc('month', o_orderdate) AS DATE) AS t FROM {orders}")
 both("fn_math", "SELECT p_partkey, abs(p_size - 25) AS a, ceil(p_retailprice) AS c, floor(p_retailprice) AS f, round(sqrt(p_size), 9) AS s, round(ln(1 + p_size), 9) AS l, greatest(p_size, 20) AS g, p_size % 7 AS m, pow(2, p_size % 10) AS p FROM {part}", "SELECT p_partkey, abs(p_size - 25) AS a, double(ceil(p_retailprice)) AS c, double(floor(p_retailprice)) AS f, round(sqrt(p_size), 9) AS s, round(ln(1 + p_size), 9) AS l, greatest(p_size, 20) AS g, p_size % 7 AS m, pow(2, p_size % 10) AS p FROM {part}")
-both("fn_array", "SELECT vec_id, len(embedding) AS n, round(list_sum(list_transform(embedding[1:8], x -> floor(x::DOUBLE * 64))), 6) AS s FROM {embeddings}", "SELECT vec_id, bigint(size(embedding)) AS n, round(aggregate(slice(embedding, 1, 8), 0D, (a, x) -> a + floor(double(x) * 64)), 6) AS s FROM {embeddings}")
+both("fn_array", "SELECT vec_id, len(embedding) AS n, round(list_sum(list_transform(embedding[1:8], lambda x: floor(x::DOUBLE * 64))), 6) AS s FROM {embeddings}", "SELECT vec_id, bigint(size(embedding)) AS n, round(aggregate(slice(embedding, 1, 8), 0D, (a, x) -> a + floor(double(x) * 64)), 6) AS s FROM {embeddings}")
 both("fn_map", "SELECT o_orderstatus AS k, count(*) AS n FROM {orders} GROUP BY 1", "SELECT k, sum(v) AS n FROM (SELECT explode(map(o_orderstatus, 1)) AS (k, v) FROM {orders}) GROUP BY 1")
 both("fn_json", "SELECT event_id, CAST(json_extract_string(props, '$.k') AS BIGINT) AS k FROM {events}", "SELECT event_id, bigint(get_json_object(props, '$.k')) AS k FROM {events}")
 both("fn_hash", "SELECT p_partkey, md5(CAST(p_partkey AS VARCHAR)) AS m, sha256(p_name) AS s FROM {part}", "SELECT p_partkey, md5(string(p_partkey)) AS m, sha2(p_name, 256) AS s FROM {part}")
@@ -194,11 +194,11 @@ def text_cells(s, d):
 
 
 # -- bounded twins of the streaming operators --------------------------------------------------
-_TS = "CAST(epoch(ts) AS BIGINT)"
+_TS = "CAST(floor(epoch(ts)) AS BIGINT)"
 both("ev_tumbling", f"SELECT {_TS} // 3600 AS w, event_type, count(*) AS n, round(sum(value), 4) AS v FROM {{events}} GROUP BY 1, 2", "SELECT unix_timestamp(timestamp(ts)) div 3600 AS w, event_type, count(*) AS n, round(sum(value), 4) AS v FROM {events} GROUP BY 1, 2")
 both("ev_sliding", f"SELECT CAST(({_TS} // 1800 - o) AS BIGINT) AS w, count(*) AS n FROM {{events}}, (SELECT unnest([0, 1]) AS o) GROUP BY 1", "SELECT unix_timestamp(timestamp(window.start)) div 1800 AS w, count(*) AS n FROM (SELECT window(ts, '1 hour', '30 minutes') AS window FROM {events}) GROUP BY 1")
-both("ev_session", f"""SELECT user_id, min(t) AS first_t, max(t) AS last_t, count(*) AS n FROM (SELECT user_id, t, sum(CASE WHEN t - p < 1800 THEN 0 ELSE 1 END) OVER (PARTITION BY user_id ORDER BY t, event_id) AS g FROM
-(SELECT user_id, event_id, {_TS} AS t, lag({_TS}) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS p FROM {{events}})) GROUP BY user_id, g""", "SELECT user_id, unix_timestamp(timestamp(min(ts))) AS first_t, unix_timestamp(timestamp(max(ts))) AS last_t, count(*) AS n FROM {events} GROUP BY user_id, session_window(ts, '30 minutes')")
+both("ev_session", f"""SELECT user_id, min(t) AS first_t, max(t) AS last_t, count(*) AS n FROM (SELECT user_id, t, sum(CASE WHEN e - p < 1800 THEN 0 ELSE 1 END) OVER (PARTITION BY user_id ORDER BY e, event_id) AS g FROM
+(SELECT user_id, event_id, {_TS} AS t, epoch(ts) AS e, lag(epoch(ts)) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS p FROM {{events}})) GROUP BY user_id, g""", "SELECT user_id, unix_timestamp(timestamp(min(ts))) AS first_t, unix_timestamp(timestamp(max(ts))) AS last_t, count(*) AS n FROM {events} GROUP BY user_id, session_window(ts, '30 minutes')")
 both("ev_dedup", "SELECT DISTINCT user_id, event_type FROM {events}")
 both("ev_stream_static", "SELECT event_id, c_mktsegment FROM {events} JOIN {customer} ON user_id = c_custkey")
 both("ev_interval_join", f"SELECT a.event_id AS a, b.event_id AS b FROM (SELECT event_id, user_id, {_TS} AS t FROM {{events}} WHERE event_id % 2 = 0) a JOIN (SELECT event_id, user_id, {_TS} AS t FROM {{events}} WHERE event_id % 2 = 1) b ON a.user_id = b.user_id AND b.t BETWEEN a.t AND a.t + 3600", "SELECT a.event_id AS a, b.event_id AS b FROM (SELECT event_id, user_id, unix_timestamp(timestamp(ts)) AS t FROM {events} WHERE event_id % 2 = 0) a JOIN (SELECT event_id, user_id, unix_timestamp(timestamp(ts)) AS t FROM {events} WHERE event_id % 2 = 1) b ON a.user_id = b.user_id AND b.t BETWEEN a.t AND a.t + 3600")
