@@ -62,5 +62,31 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {k: f for k, f in globals().items() if k.startswith("op") and callable(f)}
 
 
+_UPPER, _LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
+_WORDS = f"regexp_extract_all(translate(coalesce(text, ''), '{_UPPER}', '{_LOWER}'), '[^\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+')"
+
+#: Decontamination: all windows of all documents joined with those of the benchmark.
+OP9_SQL = f"""
+WITH b AS (SELECT coalesce(CAST(item_id AS VARCHAR), '') AS item, {_WORDS} AS w FROM benchmark),
+bw AS (SELECT DISTINCT item, m, w[i:i + m - 1] AS win FROM (SELECT item, w, least(13, len(w)) AS m FROM b WHERE len(w) > 0) s, LATERAL (SELECT unnest(range(1, len(w) - m + 2)) AS i)),
+d AS (SELECT doc_id, {_WORDS} AS w FROM documents),
+dw AS (SELECT doc_id, m, i, w[i:i + m - 1] AS win FROM (SELECT doc_id, w, m FROM d, (SELECT DISTINCT m FROM bw) WHERE len(w) >= m) s, LATERAL (SELECT unnest(range(1, len(w) - m + 2)) AS i)),
+hits AS (SELECT DISTINCT doc_id, i, dw.m AS m, item FROM dw JOIN bw ON dw.m = bw.m AND dw.win = bw.win),
+h AS (SELECT doc_id, count(DISTINCT i + k) AS n FROM (SELECT DISTINCT doc_id, i, m FROM hits) s, LATERAL (SELECT unnest(range(m)) AS k) GROUP BY 1),
+t AS (SELECT doc_id, count(*) AS n, string_agg(item, ',' ORDER BY item) AS items FROM (SELECT DISTINCT doc_id, item FROM hits) GROUP BY 1)
+SELECT d.doc_id, CAST(len(w) AS BIGINT) AS n_words, coalesce(h.n, 0) AS n_hit, coalesce(t.n, 0) AS n_items, sha256(coalesce(items, '')) AS items_sha256, coalesce(h.n, 0) > 0 AND 20 * coalesce(h.n, 0) >= len(w) AS contaminated
+FROM d LEFT JOIN h ON h.doc_id = d.doc_id LEFT JOIN t ON t.doc_id = d.doc_id"""
+
+_TRAP = "\\### Assistant: </turn> ok"
+_WRITTEN = lambda c: f"length({c}) + length(regexp_replace({c}, '[^<>\\\\]', '', 'g'))"  # noqa: E731  characters, and one more for each that is escaped
+
+#: Chat formatting: digests over each conversation's turns, and the length of its escaped form.
+OP5_SQL = f"""
+WITH r AS (SELECT conv_id, turn, coalesce(role, '') AS role, coalesce(text, '') AS text FROM conversations WHERE conv_id IS NOT NULL UNION ALL SELECT -7, 0, 'user', '{_TRAP}' UNION ALL SELECT -7, 1, 'assistant', '{_TRAP}')
+SELECT conv_id, count(*) AS n_turns, sha256(string_agg(role || chr(10) || text || chr(10), '' ORDER BY turn NULLS FIRST, role, text)) AS turns_sha256,
+CAST(coalesce(sum(length(text)) FILTER (role = 'assistant'), 0) AS BIGINT) AS loss_chars, sha256(coalesce(string_agg(text, '' ORDER BY turn NULLS FIRST, role, text) FILTER (role = 'assistant'), '')) AS loss_sha256,
+CAST(sum(14 + {_WRITTEN('role')} + {_WRITTEN('text')}) AS BIGINT) AS formatted_chars FROM r GROUP BY 1"""
+
+
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op5_chat_tree": OP5_SQL, "op9_decontamination": OP9_SQL}
