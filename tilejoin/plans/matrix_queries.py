@@ -390,7 +390,7 @@ def cost_fit_sums(spark, d):
     return cost.fit_sums(_samples(spark, d))
 
 
-@query("cost_fit_weights", "SELECT s AS strategy, 0.25 AS w_bytes, 0.375 AS w_tuples, 0.625 AS w_const FROM (SELECT unnest(['late', 'early']) AS s)")
+@query("cost_fit_weights", "SELECT s AS strategy, 0.25::DOUBLE AS w_bytes, 0.375::DOUBLE AS w_tuples, 0.625::DOUBLE AS w_const FROM (SELECT unnest(['late', 'early']) AS s)")
 def cost_fit_weights(spark, d):
     """A regression on planted weights gives them back."""
     m = cost.fit(_samples(spark, d))
