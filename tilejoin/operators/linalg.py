@@ -67,15 +67,16 @@ def zip_blocks(a: BlockedMatrix, b: BlockedMatrix, fn) -> BlockedMatrix:
     """Elementwise: fn(array, array) on blocks of equal coordinates; an absent block is zeros."""
     if (a.meta.n_rows, a.meta.n_cols, a.meta.shape) != (b.meta.n_rows, b.meta.n_cols, b.meta.shape):
         raise ValueError("matrices and blocks must have the same shape")
+    meta = a.meta
     tagged = a.df.withColumn("side", F.lit(0)).unionByName(b.df.withColumn("side", F.lit(1)))
 
-    def run(key, table: pa.Table) -> pa.Table:
+    def run(key, table):
         parts = {}
         for batch in table.to_batches():
             for (_, _, x), side in zip(_arrays(batch), batch.column("side").to_pylist()):
                 parts[side] = x
         any_ = next(iter(parts.values()))
-        out = BlockWriter(a.meta)
+        out = BlockWriter(meta)
         out.add(key[0].as_py(), key[1].as_py(), fn(parts.get(0, np.zeros_like(any_)), parts.get(1, np.zeros_like(any_))))
         return pa.Table.from_batches([out.batch()])
 
@@ -127,7 +128,7 @@ def matmul(a: BlockedMatrix, b: BlockedMatrix) -> BlockedMatrix:
 
 
 def _sum_blocks(parts: DataFrame, meta: MatrixMeta) -> DataFrame:
-    def run(key, table: pa.Table) -> pa.Table:
+    def run(key, table):
         n, m = table.column("n_rows")[0].as_py(), table.column("n_cols")[0].as_py()
         total = np.zeros(n * m)
         for v in table.column("vals"):
