@@ -4,10 +4,11 @@
    the set, and the minima of many universal hash functions over it.
 2. Documents of equal sets are one class from here on; the smallest id stands for it.
 3. Minima are cut into bands; classes that agree on a whole band share a bucket.  Small buckets
-   propose all their pairs.  In a larger one every member is compared with one centre a round,
-   the member that agrees with most others over all bands; linked members count as one cluster, and
-   a bucket is finished once it holds one cluster.  What is left after some rounds is compared
-   across clusters, with the signature test inside the join, so no link is lost to a cap.
+   propose all their pairs.  In a larger one every member is compared with three centres: the
+   member that agrees with most others over all bands, one at random, and the smallest.  Linked members
+   are one cluster.  Buckets that still hold several clusters are dealt into blocks; each pair of blocks
+   compares all its full sets across clusters by products of incidence matrices and hands on only links
+   that join clusters.  So no link is lost to a cap, and no row is made for a pair that isn't one.
 4. Pairs whose signatures agree on clearly too few minima are dropped.  For the others the full
    shingle sets are compared: ``100 * common >= percent * union`` decides.
 5. Alternating large-star and small-star turn links into components.
@@ -26,17 +27,19 @@ import hashlib
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import discard, materialize, mix64, texts
+from .common import materialize, mix64, texts
 from .components import connected_components
 
 SHINGLE, PERCENT = 5, 85
 BANDS, ROWS = 20, 4
 HASHES = BANDS * ROWS
-#: Buckets of up to so many classes propose all pairs; rounds with a centre for larger ones.
-SMALL_BUCKET, CENTRE_ROUNDS = 6, 4
+#: Buckets of up to so many classes propose all pairs; larger ones have centres.
+SMALL_BUCKET = 6
+#: Members of a block where a bucket is compared in blocks.
+BLOCK = 192
 #: A pair goes on to the full comparison when this share of minima agrees (five deviations below 0.85).
 SIGNATURE_SHARE = 0.62
 #: Coefficients of the universal hash functions: odd multipliers and offsets from one seeded stream.
@@ -200,41 +203,94 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
         pairs = pairs.join(sigs.select(F.col("doc_id").alias("a"), F.col("sig").alias("sa")), "a").join(sigs.select(F.col("doc_id").alias("b"), F.col("sig").alias("sb")), "b")
         return materialize(confirm(pairs.filter(likely("sa", "sb", share)).select("a", "b"), sets, percent), "links")
 
+    # All pairs of small buckets, and in larger ones each member with the bucket's centres, in one go.
     small = members.filter(F.col("size") <= SMALL_BUCKET)
-    found = links(small.alias("l").join(small.alias("r"), "band").filter("l.doc_id < r.doc_id").select(F.col("l.doc_id").alias("a"), F.col("r.doc_id").alias("b")))
+    close = small.alias("l").join(small.alias("r"), "band").filter("l.doc_id < r.doc_id").select(F.col("l.doc_id").alias("a"), F.col("r.doc_id").alias("b"))
     large = members.filter(F.col("size") > SMALL_BUCKET)
-    for turn in range(CENTRE_ROUNDS + 1):
-        if large.isEmpty():
-            break
-        comps = connected_components(found)
-        open_ = large.drop("cluster").join(comps.select(F.col("node").alias("doc_id"), F.col("component").alias("cluster")), "doc_id", "left").withColumn("cluster", F.coalesce("cluster", "doc_id"))
-        mixed = open_.groupBy("band").agg(F.min("cluster").alias("lo"), F.max("cluster").alias("hi")).filter("lo <> hi").select("band")
-        mixed = materialize(mixed, "mixed")
-        open_ = materialize(open_.join(mixed, "band", "left_semi"), "open")
-        if open_.isEmpty():
-            break
-        if turn < CENTRE_ROUNDS:
-            # The centre of a bucket: a weighted maximum, so it is summed up before the shuffle.
-            centre = materialize(open_.groupBy("band").agg(F.max_by(F.struct("doc_id", "cluster"), F.struct("weight", "doc_id")).alias("c")), "centre")
-            tried = open_.join(centre, "band")
-            pairs = tried.filter("cluster <> c.cluster").select(F.col("doc_id").alias("a"), F.col("c.doc_id").alias("b"))
-            large = tried.filter("doc_id <> c.doc_id").drop("c")  # the centre has met all members
-            new = links(pairs)
-        else:
-            with_sig = open_.join(sigs.select("doc_id", "sig"), "doc_id")
-            other = with_sig.select("band", F.col("doc_id").alias("b"), F.col("cluster").alias("other"), F.col("sig").alias("sb"))
-            apart = with_sig.join(other, "band").filter((F.col("doc_id") < F.col("b")) & (F.col("cluster") != F.col("other")) & likely("sig", "sb", share))
-            new = links(apart.select(F.col("doc_id").alias("a"), "b"))
-        found = materialize(found.union(new), "links")
+    # A centre is a maximum over the bucket, so it is summed up before the shuffle.
+    centres = large.groupBy("band").agg(F.array_distinct(F.array(F.max_by("doc_id", F.struct("weight", "doc_id")), F.max_by("doc_id", F.xxhash64("doc_id")), F.min("doc_id"))).alias("c"))
+    starred = large.join(materialize(centres, "centres"), "band").select(F.col("doc_id").alias("a"), F.explode("c").alias("b"))
+    found = links(close.union(starred))
+
+    # A larger bucket that is not one cluster by now may hide links that no centre saw: all its members are
+    # compared across clusters, block by block.
+    comps = materialize(connected_components(found), "clusters")
+    placed_ = large.join(comps, large["doc_id"] == comps["node"], "left").select("band", "doc_id", F.coalesce("component", "doc_id").alias("cluster"))
+    mixed = materialize(placed_.groupBy("band").agg(F.min("cluster").alias("lo"), F.max("cluster").alias("hi")).filter("lo <> hi").select("band"), "mixed")
+    more = not mixed.isEmpty()
+    if more:
+        new = materialize(across(placed_.join(mixed, "band").select("band", "doc_id", "cluster"), sets, percent), "links")
+        more = not new.isEmpty()
+        found = found.union(new) if more else found
 
     # Rows of one doc id with different texts belong together, by the id itself.
-    comps = connected_components(found.unionByName(full.join(grouped, "digest").select(F.col("doc_id").alias("a"), F.col("rep").alias("b")).filter("a <> b").join(repeated_ids(full), F.col("a") == F.col("twin"), "left_semi")))
+    twins = repeated_ids(full)
+    if not twins.isEmpty():
+        same = full.join(grouped, "digest").select(F.col("doc_id").alias("a"), F.col("rep").alias("b")).filter("a <> b").join(twins, F.col("a") == F.col("twin"), "left_semi")
+        more, found = True, found.unionByName(same)
+    if more:
+        comps = materialize(connected_components(found), "clusters")
     by_class = grouped.join(comps, F.col("rep") == F.col("node"), "left").select("digest", F.coalesce("component", "rep").alias("component_id"))
     placed = full.join(by_class, "digest").select("doc_id", "n_shingles", "component_id")
     lone = made.filter("n_shingles = 0 or doc_id is null").select("doc_id", "n_shingles", F.col("doc_id").alias("component_id"))
     return placed.union(lone).withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))
 
 
+def across(members: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """Links between different clusters of the same bucket: (a, b), enough of them to join what is joined.
+
+    ``members``: band, doc_id, cluster.  Every two members of a bucket meet in the task of their two blocks.
+    """
+    members = materialize(members, "open")
+    sizes = materialize(members.groupBy("band").agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("blocks")), "sizes")
+    dealt = members.join(sizes, "band").withColumn("block", F.pmod(F.xxhash64("doc_id", "band"), F.col("blocks")).cast("int"))
+    dealt = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    dealt = dealt.select("band", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), "block", "doc_id", "cluster").join(sets, "doc_id")
+
+    def run(table: pa.Table) -> pa.Table:
+        docs, clusters, block, items = (table.column(c).to_pylist() for c in ("doc_id", "cluster", "block", "items"))
+        links = join_clusters(docs, clusters, [np.frombuffer(x, np.uint64) for x in items], np.array(block), percent)
+        return pa.Table.from_arrays([pa.array([a for a, _ in links], pa.int64()), pa.array([b for _, b in links], pa.int64())], names=["a", "b"])
+
+    return dealt.groupBy("band", "i", "j").applyInArrow(run, "a bigint, b bigint")
+
+
+def join_clusters(docs: list[int], clusters: list[int], sets: list[np.ndarray], block: np.ndarray, percent: int) -> list[tuple[int, int]]:
+    """Close pairs that join clusters.  Pairs inside a block count only where one block is all there is."""
+    n = len(docs)
+    sizes = np.array([len(x) for x in sets], np.int64)
+    names, of, seen = np.unique(np.concatenate(sets), return_inverse=True, return_counts=True)
+    row = np.repeat(np.arange(n), sizes)
+    common_items = seen[of] > 1  # an item of one set alone is in no intersection
+    row, of = row[common_items], np.cumsum(seen > 1)[of[common_items]] - 1
+    common = np.zeros((n, n), np.float32)
+    for lo in range(0, int((seen > 1).sum()), 4096):
+        inside = (of >= lo) & (of < lo + 4096)
+        part = np.zeros((n, 4096), np.float32)
+        part[row[inside], of[inside] - lo] = 1
+        common += part @ part.T
+    common = common.astype(np.int64)
+    cluster = np.unique(np.array(clusters), return_inverse=True)[1]
+    close = (100 * common >= percent * (sizes[:, None] + sizes[None, :] - common)) & (cluster[:, None] != cluster[None, :])
+    if len(set(block.tolist())) > 1:
+        close &= block[:, None] != block[None, :]
+    parent = list(range(n))
+
+    def root(x: int) -> int:
+        while parent[x] != x:
+            parent[x] = parent[parent[x]]
+            x = parent[x]
+        return x
+
+    links = []
+    for x, y in np.argwhere(np.triu(close, 1)).tolist():
+        a, b = root(cluster[x]), root(cluster[y])
+        if a != b:
+            parent[max(a, b)] = min(a, b)
+            links.append((min(docs[x], docs[y]), max(docs[x], docs[y])))
+    return links
+
+
 def repeated_ids(full: DataFrame) -> DataFrame:
     """Ids that stand for more than one set."""
     return full.groupBy("doc_id").agg(F.min("digest").alias("lo"), F.max("digest").alias("hi")).filter("lo <> hi").select(F.col("doc_id").alias("twin"))
