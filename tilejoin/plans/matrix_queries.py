@@ -5,6 +5,7 @@ from __future__ import annotations
 from collections.abc import Callable
 
 import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -571,8 +572,6 @@ def sql_block_of(spark, d):
 
 @query("udf_arrow_vectorizer", f"SELECT id, CAST(pos AS BIGINT) AS pos, CAST(v AS DOUBLE) AS v FROM ({_unpivot('part', 'p_partkey', ['CAST(p_size AS DOUBLE)', 'p_size * 2.0'])})")
 def arrow_vectorizer(spark, d):
-    import pandas as pd
-
     part = table(spark, d, "part").select("p_partkey", "p_size")
     v = Vectorizer.udf(lambda s: pd.Series([[float(x), 2.0 * x] for x in s]), "p_size", width=2)
     return part.select(F.col("p_partkey").alias("id"), F.posexplode(v.build(part)).alias("pos", "v")).select("id", F.col("pos").cast("bigint").alias("pos"), "v")
@@ -580,8 +579,6 @@ def arrow_vectorizer(spark, d):
 
 @query("udaf_block_assemble", "SELECT blk_row, sum(total) AS total FROM (" + W.BORDER.summary_sql() + ") GROUP BY 1")
 def block_aggregate(spark, d):
-    import pandas as pd
-
     m = W.summary(W.BORDER.matrix(spark, d, strategy="late"))
 
     @F.pandas_udf("double")
