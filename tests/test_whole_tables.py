@@ -1,9 +1,10 @@
 """Registered queries read whole tables, whatever their size."""
 
+import duckdb
 import numpy as np
 import pytest
 
-from tilejoin.plans import matrix_queries
+from tilejoin.plans import matrix_queries, registry
 
 
 @pytest.fixture(scope="module")
@@ -28,3 +29,20 @@ def test_transpose_holds_all_rows(spark, many_vectors):
     d, m = many_vectors
     got = {(r["row_idx"], r["col_idx"]): r["v"] for r in matrix_queries.QUERIES["transpose_whole_blocks"](spark, d).collect()}
     assert got == {(c, i): m[i, c] for i, c in np.argwhere(m).tolist()}
+
+
+WHOLE = [
+    "w6_whole_m4", "w6_whole_m4_early", "w6_whole_m4_baseline", "cost_exact_whole", "theta_ineq_whole_blocks", "outer_left_whole_blocks", "outer_right_whole_blocks", "outer_full_whole_blocks", "join_theta_whole",
+    "join_interval_whole", "join_left_whole", "join_right_whole", "join_full_whole", "ev_interval_join_whole", "set_intersect_all_whole", "set_except_all_whole",
+]
+
+
+@pytest.mark.parametrize("name", WHOLE)
+def test_query_over_whole_tables_equals_its_sql(spark, sf, name):
+    con = duckdb.connect()
+    for t in ("customer", "supplier", "part", "orders", "events", "labels"):
+        con.sql(f"CREATE VIEW {t} AS SELECT * FROM '{sf}/{t}.parquet'")
+    df, want = registry.queries()[name](spark, sf), con.sql(registry.oracle_sql()[name])
+    of = lambda rows: sorted((tuple(r) for r in rows), key=repr)
+    assert of(df.collect()) == of(want.select(*df.columns).fetchall())
+    assert "% 2" not in registry.oracle_sql()[name] and "% 3" not in registry.oracle_sql()[name]

@@ -120,6 +120,7 @@ for _tag, _p, _r in (("w2", 100, 50), ("w3", 50, 100)):
 for _m in (1, 2, 4, 10):
     for _s in ("late", "early", "baseline"):
         matrix_query(f"w6_m{_m}" + ("" if _s == "late" else f"_{_s}"), W.repeats(_m), strategy=_s)
+        matrix_query(f"w6_whole_m{_m}" + ("" if _s == "late" else f"_{_s}"), W.repeats(_m, ""), strategy=_s)
 matrix_query("w6_nation", W.NATION, strategy="late")
 for _pc in (100, 50, 10):
     for _s in ("late", "early", "baseline"):
@@ -192,6 +193,13 @@ def theta_ineq(spark, d):
     return W.summary(j.where(F.col("p_size") * 100 <= F.col("s_acctbal")).options(strategy="early").to_matrix())
 
 
+@query("theta_ineq_whole_blocks", _theta_sql("SELECT row_number() OVER (ORDER BY p_partkey, s_suppkey) - 1 AS i, p_partkey AS pk, s_suppkey AS rk FROM part, supplier WHERE p_size * 100 <= s_acctbal", 4, 4, BlockShape(10)))
+def theta_ineq_whole(spark, d):
+    part, supp = table(spark, d, "part").select("p_partkey", "p_size"), table(spark, d, "supplier").select("s_suppkey", "s_acctbal")
+    j = _formula_join(spark, part, supp, "p_partkey", "s_suppkey", 4, 4, BlockShape(10))
+    return W.summary(j.where(F.col("p_size") * 100 <= F.col("s_acctbal")).options(strategy="early").to_matrix())
+
+
 _NARY_PARTS = (("pk", 0, 4), ("part_", 4, 3), ("supp", 7, 3), ("ord", 10, 3))
 
 
@@ -220,6 +228,17 @@ cells AS (SELECT i, c, {W.feature_sql('dense')('pk')} AS v FROM j, (SELECT unnes
 SELECT CAST(i AS BIGINT) AS row_idx, CAST(count(*) AS BIGINT) AS nnz, CAST(sum(v) AS DOUBLE) AS total FROM cells WHERE v <> 0 GROUP BY 1"""
 
 
+def _outer_whole_sql(how: str) -> str:
+    """The same over labels and events, which both have rows without a partner."""
+    return f"""
+WITH m AS (SELECT row_number() OVER (ORDER BY doc_id, event_id) - 1 AS i, doc_id AS pk, event_id AS rk FROM labels JOIN events ON doc_id = user_id),
+l AS (SELECT (SELECT count(*) FROM m) + row_number() OVER (ORDER BY doc_id) - 1 AS i, doc_id AS pk, NULL::BIGINT AS rk FROM labels WHERE doc_id NOT IN (SELECT user_id FROM events)),
+r AS (SELECT (SELECT count(*) FROM m) + {'(SELECT count(*) FROM l)' if how == 'full' else '0'} + row_number() OVER (ORDER BY user_id, event_id) - 1 AS i, NULL::BIGINT AS pk, event_id AS rk FROM events WHERE user_id NOT IN (SELECT doc_id FROM labels)),
+j AS (SELECT * FROM m {'UNION ALL SELECT * FROM l' if how in ('left', 'full') else ''} {'UNION ALL SELECT * FROM r' if how in ('right', 'full') else ''}),
+cells AS (SELECT i, c, {W.feature_sql('dense')('pk')} AS v FROM j, (SELECT unnest(range(6)) AS c) WHERE pk IS NOT NULL UNION ALL SELECT i, c + 6, {W.feature_sql('dense')(f'(rk + {W.RIGHT_SHIFT})')} FROM j, (SELECT unnest(range(6)) AS c) WHERE rk IS NOT NULL)
+SELECT CAST(i AS BIGINT) AS row_idx, CAST(count(*) AS BIGINT) AS nnz, CAST(sum(v) AS DOUBLE) AS total FROM cells WHERE v <> 0 GROUP BY 1"""
+
+
 def _by_row(m: BlockedMatrix) -> DataFrame:
     return m.cells(zeros=False).groupBy("row_idx").agg(F.count("*").alias("nnz"), F.sum("v").alias("total"))
 
@@ -232,6 +251,13 @@ for _how in ("left", "right", "full"):
 
     query(f"outer_{_how}_blocks", _outer_sql(_how))(_outer)
 
+    def _outer_whole(spark, d, how=_how):
+        left, right = table(spark, d, "labels").select("doc_id"), table(spark, d, "events").select("event_id", "user_id")
+        j = _formula_join(spark, left, right, "doc_id", "event_id", 6, 6, BlockShape(10))
+        return _by_row(j.on("doc_id", "user_id", how).options(strategy="late").to_matrix())
+
+    query(f"outer_{_how}_whole_blocks", _outer_whole_sql(_how))(_outer_whole)
+
 for _how, _test in (("left_semi", "IN"), ("left_anti", "NOT IN")):
     def _semi(spark, d, how=_how):
         j = _formula_join(spark, table(spark, d, "customer").select("c_custkey"), table(spark, d, "events").select("event_id", "user_id"), "c_custkey", "event_id", 6, 6, BlockShape(10))
@@ -348,16 +374,18 @@ FROM (SELECT ({left}) AS n_p, ({right}) AS n_r, count(*) AS n_j, (SELECT count(*
 _COUNTED = ("border", "wide_block", "part_lineitem", "w4_skew", "w6_m4", "w6_nation", "w7_s10", "w7_events")
 
 
-@query("cost_exact", " UNION ALL ".join(_counters_sql(k, W.CASES[k]) for k in _COUNTED))
-def cost_exact(spark, d):
+def _exact(spark, d, cases: dict[str, W.Workload]) -> DataFrame:
     names = ("n_p", "n_r", "n_j", "f_p", "f_r", "late_tuples", "early_exchange", "early_merge", "blocks", "tuples_baseline", "tuples_early", "tuples_late")
     rows = []
-    for k in _COUNTED:
-        c = W.counters(W.CASES[k], spark, d)
+    for k, w in cases.items():
+        c = W.counters(w, spark, d)
         rows.append((k, *[c[n] for n in names]))
     return spark.createDataFrame(rows, "case_name string, " + ", ".join(f"{n} {'double' if n.startswith('tuples') else 'bigint'}" for n in names))
 
 
+query("cost_exact", " UNION ALL ".join(_counters_sql(k, W.CASES[k]) for k in _COUNTED))(lambda s, d: _exact(s, d, {k: W.CASES[k] for k in _COUNTED}))
+query("cost_exact_whole", _counters_sql("w6_whole_m4", W.repeats(4, "")))(lambda s, d: _exact(s, d, {"w6_whole_m4": W.repeats(4, "")}))
+
 #: (left columns, right columns) with 100 K and 1 M rows, blocks of 1000, 16.9 bytes a cell.
 _POINTS = [(5_000, 5_000), (10_000, 5_000), (25_000, 5_000), (50_000, 5_000), (5_000, 10_000), (5_000, 25_000), (5_000, 50_000)]
 

@@ -116,8 +116,9 @@ def scaled(d_p: int, d_r: int, layout: str = "dense", skew: bool = False, shape:
     return Workload(CUSTOMER, SKEWED if skew else ORDERS, d_p, d_r, shape, layout, skew)
 
 
-def repeats(m: int) -> Workload:
-    side = ("orders", f"o_orderkey div {m}", "o_orderkey", "o_orderkey < 2000")
+def repeats(m: int, where: str = "o_orderkey < 2000") -> Workload:
+    """The first orders (the case of the known counters), or all with an empty filter."""
+    side = ("orders", f"o_orderkey div {m}", "o_orderkey", where)
     return Workload(side, side, 25, 25, SQUARE)
 
 
