@@ -13,8 +13,8 @@
    shingle sets are compared: ``100 * common >= percent * union`` decides.
 5. Alternating large-star and small-star turn links into components.
 
-Chance of missing a pair at exactly 0.85: it shares no band, (1 - 0.85^4)^20 = 4e-7; or its signature
-agrees on fewer than 62 % of 80 minima, below 1e-6.  64-bit hashes stand for shingles and sets of 128-bit digests.
+Chance of missing a pair at exactly the default of 0.80: it shares no band, (1 - 0.80^4)^20 = 3e-5; or its
+signature agrees on fewer than 43 of 80 minima, below 1e-7.  At 0.85: 4e-7; fewer than 49, below 1e-6.  64-bit hashes stand for shingles and sets of 128-bit digests.
 
 Defined results: text without words has an empty set, is its own component and is never linked;
 fewer words than a shingle has make one shingle of the whole sequence; rows that repeat a doc id are
@@ -33,15 +33,17 @@ from pyspark.sql import functions as F
 from .common import materialize, mix64, texts
 from .components import connected_components
 
-SHINGLE, PERCENT = 5, 85
+SHINGLE, PERCENT = 5, 80
+#: Minimum similarity of the query.
+QUERY_PERCENT = 85
 BANDS, ROWS = 20, 4
 HASHES = BANDS * ROWS
 #: Buckets of up to so many classes propose all pairs; larger ones have centres.
 SMALL_BUCKET = 6
 #: Members of a block where a bucket is compared in blocks.
 BLOCK = 192
-#: A pair goes on to the full comparison when this share of minima agrees (five deviations below 0.85).
-SIGNATURE_SHARE = 0.62
+#: A pair goes on to the full comparison when its minima agree to this many deviations below the minimum similarity.
+DEVIATIONS = 5.75
 #: Coefficients of the universal hash functions: odd multipliers and offsets from one seeded stream.
 _RNG = np.random.default_rng(20_240_501)
 MULTIPLY = _RNG.integers(0, 2**63, HASHES, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
@@ -127,6 +129,12 @@ def agree(a: str, b: str):
     return F.expr(f"aggregate(sequence(0, {HASHES - 1}), 0, (n, i) -> n + if(substring({a}, i * 4 + 1, 4) = substring({b}, i * 4 + 1, 4), 1, 0))")
 
 
+def signature_share(percent: int) -> float:
+    """Share of minima on which pairs of at least this similarity agree."""
+    p = percent / 100
+    return max(0.0, p - DEVIATIONS * (p * (1 - p) / HASHES) ** 0.5)
+
+
 def likely(a: str, b: str, share: float):
     return agree(a, b) >= int(share * HASHES)
 
@@ -178,8 +186,9 @@ def sets_of(docs: DataFrame, wanted: DataFrame, id_col: str, text_col: str, shin
     return chosen.select("doc_id", "digest", "text").mapInArrow(run, "doc_id bigint, items binary")
 
 
-def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", percent: int = PERCENT, shingle: int = SHINGLE, share: float = SIGNATURE_SHARE) -> DataFrame:
+def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", percent: int = PERCENT, shingle: int = SHINGLE, share: float | None = None) -> DataFrame:
     """doc_id, n_shingles, component_id, kept: one row per row of ``docs``."""
+    share = signature_share(percent) if share is None else share
     made = materialize(features(docs, id_col, text_col, shingle), "features")
     full = made.filter("n_shingles > 0 and doc_id is not null")
     # Classes of equal sets.  Grouping sums up before it shuffles, so a class of any size is a few rows;
@@ -304,4 +313,4 @@ def deduplicate(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
 
 
 def query(docs: DataFrame) -> DataFrame:
-    return near_duplicates(docs.select("doc_id", "text"))
+    return near_duplicates(docs.select("doc_id", "text"), percent=QUERY_PERCENT)
