@@ -1,6 +1,8 @@
 """Operators do the whole job where they once did less."""
 
-from tilejoin.llm import minhash
+import pytest
+
+from tilejoin.llm import main_text, minhash
 
 
 # -- 4 ------------------------------------------------------------------------------
@@ -14,3 +16,16 @@ def test_near_copies_from_four_fifths_on_are_dropped(spark):
 
 def test_signature_test_follows_the_minimum():
     assert int(minhash.signature_share(85) * minhash.HASHES) == 49 and int(minhash.signature_share(80) * minhash.HASHES) == 43
+
+
+# -- 3 ------------------------------------------------------------------------------
+LONG = ("word " * 30).strip()
+
+
+@pytest.mark.parametrize(("page", "text"), [
+    (f"<p>{LONG}</p><ul><li>one</li><li>two</li></ul><p>{LONG}</p>", f"{LONG}\none\ntwo\n{LONG}"), (f"<p>{LONG}</p><blockquote>short</blockquote><p>end</p>", f"{LONG}\nshort\nend"),
+    (f"<div><p>{LONG}</p></div><div><p>brief</p></div><div><p>{LONG}</p></div>", f"{LONG}\nbrief\n{LONG}"), (f"<div><p>{LONG}</p></div><nav>menu</nav><div><p>{LONG}</p></div>", f"{LONG}\n{LONG}"),
+    (f"<article><p>teaser</p></article><div><p>{LONG}</p><p>{LONG}</p></div>", f"teaser\n{LONG}\n{LONG}"), (f"<div><p>{LONG}</p></div><article><p>{LONG}</p><p>short</p></article>", f"{LONG}\nshort"),
+])
+def test_region_from_first_surge_to_last_dive(page, text):
+    assert main_text.main_text(page) == text

@@ -1,13 +1,14 @@
 """Main text of web pages by the distribution of line blocks.
 
 Markup is stripped to lines, one for each block of text in page order; the borders of sections leave
-blank lines.  Lines inside menus, footers, forms, notices, comments and the like, and lines that are mostly
-links, weigh nothing; others weigh their length.  A window of three lines slides over the page.  Where
-its sum surges over a threshold a stretch of main text begins, and it ends where the sum dives to zero.
-All lines of such stretches that are no boilerplate are kept.
+blank lines, those of lists, tables, quotes and figures do not.  Lines inside menus, footers, forms, notices,
+comments and the like, and lines that are mostly links, weigh nothing; others weigh their length.  A window of
+three lines slides over the page.  Where its sum surges over a threshold a stretch of main text begins, and it
+ends where the sum dives to zero.  All lines from the first surge to the last dive that are no boilerplate are
+kept, be they in a stretch or between two.
 
-A page that marks its article (``article`` or ``main`` with text in it) sets the weights: lines outside
-weigh nothing, and every line inside surges, however short.  Only other pages need the threshold.
+Lines inside ``article`` or ``main`` have the threshold as a bonus on their weight, so they surge however short.
+Stretches there stand for the page if they hold at least half of the weight of all; else all stretches count.
 
 Defined results: null or empty html gives an empty text; a page without a surge gives an empty text;
 an unclosed element ends with its parent or the page; an unclosed boilerplate element hides nothing.
@@ -27,6 +28,8 @@ WINDOW, SURGE = 3, 86
 #: Share of linked text from which a line counts as a menu.
 LINKED = 0.5
 BLANKS = WINDOW
+#: Added to the weight of a line inside a marked article.
+BONUS = SURGE
 
 _TAG = re.compile(r"""<!--.*?(?:-->|\Z)|<!\[CDATA\[|\]\]>|<[!?][^>]*>|<(/?)([a-zA-Z][a-zA-Z0-9:-]*)((?:[^"'>]|"[^"]*"|'[^']*')*)>|<(/?)([a-zA-Z][a-zA-Z0-9:-]*)([^>]*)>""", re.S)
 _ATTR = re.compile(r"""([a-zA-Z-]+)\s*(?:=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+)))?""")
@@ -39,6 +42,8 @@ BOILERPLATE = frozenset("nav header footer aside form menu dialog button fieldse
 MARKS = frozenset("ad ads advert adverts advertisement advertising sponsor sponsored promo promotion banner sidebar comment comments disqus reply replies cookie cookies consent gdpr notice notices alert popup modal overlay share sharing social related recommended breadcrumb breadcrumbs menu nav navbar navigation navigate footer header masthead newsletter subscribe signup login widget pagination pager toolbar copyright".split())
 ROLES = frozenset("navigation banner contentinfo complementary search form dialog alert menu menubar toolbar".split())
 SECTION = frozenset("html body article main section div aside nav header footer form table ul ol dl blockquote figure fieldset details".split())
+#: Sections that are part of a running text.
+CONTENT = frozenset("ul ol dl table blockquote figure details".split())
 BLOCK = SECTION | frozenset("p h1 h2 h3 h4 h5 h6 li dt dd tr caption pre address hr br figcaption summary option legend center td th".split())
 ARTICLE = frozenset(("article", "main"))
 _VOID = frozenset("area base br col embed hr img input link meta source track wbr".split())
@@ -125,7 +130,7 @@ def lines_of(page: str) -> list[Line]:
                     hidden.append(tag)
             continue
         flush()
-        if tag in SECTION:
+        if tag in SECTION - CONTENT:
             lines += [Line("", 0, False, articles > 0)] * BLANKS
         if hidden:
             if tag == hidden[0]:
@@ -144,10 +149,11 @@ def lines_of(page: str) -> list[Line]:
 
 
 def weights(lines: list[Line]) -> list[int]:
-    marked = any(x.inside and x.plain and x.text for x in lines)
-    if marked:
-        return [max(SURGE, len(x.text)) if x.inside and x.plain and x.text else 0 for x in lines]
-    return [len(x.text) - x.linked if x.plain and x.linked < LINKED * max(1, len(x.text)) else 0 for x in lines]
+    found = []
+    for x in lines:
+        own = len(x.text) - x.linked if x.linked < LINKED * max(1, len(x.text)) else 0
+        found.append(own + (BONUS if x.inside and x.text else 0) if x.plain else 0)
+    return found
 
 
 def stretches(weight: list[int], window: int = WINDOW, surge: int = SURGE) -> list[tuple[int, int]]:
@@ -169,10 +175,21 @@ def stretches(weight: list[int], window: int = WINDOW, surge: int = SURGE) -> li
     return found
 
 
+def region(lines: list[Line], weight: list[int]) -> tuple[int, int]:
+    """Line range from the first surge to the last dive."""
+    found = stretches(weight)
+    heavy = [sum(weight[first:end]) for first, end in found]
+    marked = [lines[first].inside for first, _ in found]  # borders of an article are blank, so no stretch crosses them
+    if 2 * sum(w for w, m in zip(heavy, marked) if m) >= sum(heavy):
+        found = [s for s, m in zip(found, marked) if m]
+    return (found[0][0], found[-1][1]) if found else (0, 0)
+
+
 def main_text(page: str) -> str:
     lines = lines_of(page)
     weight = weights(lines)
-    return "\n".join(lines[i].text for first, end in stretches(weight) for i in range(first, end) if weight[i])
+    first, end = region(lines, weight)
+    return "\n".join(lines[i].text for i in range(first, end) if weight[i])
 
 
 def extract(pages: DataFrame, html_col: str = "html", prefix: str = "") -> DataFrame:
