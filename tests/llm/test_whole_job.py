@@ -1,8 +1,11 @@
 """Operators do the whole job where they once did less."""
 
+from collections import Counter
+
+import numpy as np
 import pytest
 
-from tilejoin.llm import main_text, minhash
+from tilejoin.llm import main_text, minhash, ngram_trie
 
 
 # -- 4 ------------------------------------------------------------------------------
@@ -29,3 +32,39 @@ LONG = ("word " * 30).strip()
 ])
 def test_region_from_first_surge_to_last_dive(page, text):
     assert main_text.main_text(page) == text
+
+
+# -- 10 -----------------------------------------------------------------------------
+@pytest.mark.parametrize("order", [3, 4])
+def test_longer_ngrams_equal_plain_counts(spark, order):
+    rows = [(i, f"a b c {'d e ' * (i % 3)}x{i % 7} a b") for i in range(60)] + [(60, "a new b c"), (61, ""), (62, None), (63, "b c d e d q")]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string")
+    meta = ngram_trie.train(df.filter("doc_id % 3 <> 0"), shard_tokens=150, order=order)
+    assert meta["shards"] > 1
+    split = {d: (x or "").encode().split() + [b""] for d, x in rows}
+    seen = Counter()
+    for d, w in split.items():
+        if d % 3:
+            full = [b"", *w]  # contexts don't reach over the end token before the text
+            seen.update((x,) for x in w)
+            for n in range(2, order + 1):
+                seen.update(tuple(full[i : i + n]) for i in range(len(full) - n + 1))
+    total, types, disc, mu, nu = meta["tokens"], meta["types"], meta["discount"], meta["mu"], meta["nu"]
+
+    def p(context, word):
+        if not context:
+            return (seen[word,] - disc) / total if seen[word,] else disc * types / total
+        weight = mu if len(context) == 1 else nu
+        short = p(context[1:], word)
+        return (seen[*context, word] + weight * short) / (seen[context] + weight) if seen[context] else short
+
+    for r in ngram_trie.score(df, meta).collect():
+        full = [b"", *split[r["doc_id"]]]
+        want = sum(np.log10(p(tuple(full[max(0, i - order + 1) : i]), full[i])) for i in range(1, len(full)))
+        assert abs(r["score"] - want) < 0.001 * len(full)
+
+
+def test_counts_in_sixteen_bits():
+    c = np.array([0, 1, 32767, 32768, 100_000, 10**9])
+    down, up = ngram_trie.counts_of(ngram_trie.code_counts(c)), ngram_trie.counts_of(ngram_trie.code_counts(c), up=True)
+    assert (down[:4] == c[:4]).all() and (down <= c).all() and (up >= c).all() and (up <= down * 1.001).all()

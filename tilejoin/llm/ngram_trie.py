@@ -4,18 +4,24 @@ Building takes two passes over the training texts and two exchanges of packed co
 
 1. Word counts.  A task hands on one block per vocabulary bucket (sorted 64-bit word hashes, counts);
    a bucket merges its blocks and writes them.  A word's id is its rank over all buckets.
-2. Pair counts.  A task hands on one block per trie shard; a shard merges its blocks, and writes
+2. Counts of pairs and longer n-grams.  A task hands on one block per trie shard and length; a shard merges its blocks, and writes
    the histories it holds, the pointers to their successors and the successors themselves as three
    monotone Elias-Fano sequences, with the smoothed probabilities quantised to 16 bits.  Successor
    ids are made monotone by adding the last value of the history before (context-relative form).
 
+   A longer n-gram is a child of the node of all its words but the last, by the same three sequences without
+   the first, and keeps its count in 16 bits.  It is in the shard of its first two words, so its
+   ancestors are too.
+
 The shard of a pair is a hash of its history; histories with a large share of all tokens are dealt
 over all shards by their successor too, so no shard holds a hot history alone.
 
 Model: ``P(w | h) = (c(h w) + mu * P1(w)) / (c(h) + mu)`` with ``P1(w) = (c(w) - d) / N`` for known words
 and ``d * V / N`` for the class of all unknown ones; ``d`` comes from the counts of counts.  Stored values
 are rounded down, so the probabilities after a history never sum to more than one.  Unknown histories
-use P1.  Texts end with one end token, which is also the history of the first word.
+use P1.  From three words on, ``P(w | a..b) = (c(a..b w) + nu * P(w | ..b)) / (c(a..b) + nu)`` with the shorter context's
+value of the query time; unknown contexts leave it as it is.  Counts that 16 bits can't hold are rounded so that sums stay
+below one.  Contexts don't reach over the start of a text.  Texts end with one end token, which is also the history of the first word.
 
 Words are told apart by 64-bit hashes of their bytes.  Levels stay in the shared folder and are
 memory-mapped where it is mounted.  Null text counts as empty (only the end token); an empty training
@@ -40,6 +46,10 @@ from .eliasfano import EliasFano, encode
 from .lexicon import dump, load
 
 MU = 200.0
+#: Weight of the shorter context from three words on.
+NU = 5.0
+#: Words of the longest n-grams of the query.
+QUERY_ORDER = 3
 #: Steps of a quantised log10 probability: 1/4096, down to 10^-16.
 STEP = 4096.0
 #: Pairs a shard should hold at most, about.
@@ -48,6 +58,10 @@ SHARD_TOKENS = 4_000_000
 HOT_SHARE = 0.125
 END = b""
 BLOCK_ROWS = 400
+#: Tokens that a task counts at a time.
+COUNT_TOKENS = 3_000_000
+#: Counts below are stored as they are, others on a logarithmic scale.
+EXACT = 1 << 15
 
 
 def word_hash(word: bytes) -> int:
@@ -83,6 +97,47 @@ def merge(keys: list[np.ndarray], counts: list[np.ndarray]) -> tuple[np.ndarray,
     return key[first], np.add.reduceat(count, first)
 
 
+def code_counts(counts: np.ndarray) -> np.ndarray:
+    """Counts in 16 bits, rounded down where they are large."""
+    steps = np.floor(np.log2(np.maximum(counts, EXACT) / EXACT) * 2048)
+    return np.where(counts < EXACT, counts, EXACT + np.minimum(steps, EXACT - 1)).astype(np.uint16)
+
+
+def counts_of(codes: np.ndarray, up: bool = False) -> np.ndarray:
+    """The counts; with ``up`` at least the counts that were coded."""
+    codes = codes.astype(np.float64)
+    return np.where(codes < EXACT, codes, EXACT * 2.0 ** ((codes - EXACT + up) / 2048))
+
+
+def halves(keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    return (keys >> np.uint64(32)).astype(np.int64), (keys & np.uint64(0xFFFFFFFF)).astype(np.int64)
+
+
+def joined(high: np.ndarray, low: np.ndarray) -> np.ndarray:
+    return (high.astype(np.uint64) << np.uint64(32)) | low.astype(np.uint64)
+
+
+def places(sizes: np.ndarray) -> np.ndarray:
+    """Position of each token in its text."""
+    return np.arange(int(sizes.sum())) - np.repeat(np.cumsum(sizes) - sizes, sizes)
+
+
+def count_ngrams(ids: np.ndarray, sizes: np.ndarray, end_id: int, order: int):
+    """For each length from two: columns of the distinct n-grams in order, and their counts."""
+    at = places(sizes)
+    keys, node, counts = np.unique(joined(with_history(ids, sizes, end_id), ids), return_inverse=True, return_counts=True)
+    columns = list(halves(keys))
+    yield columns, counts
+    for n in range(3, order + 1):
+        ask = np.flatnonzero(at >= n - 2)
+        keys, of, counts = np.unique(joined(node[ask - 1], ids[ask]), return_inverse=True, return_counts=True)
+        parent, word = halves(keys)
+        columns = [c[parent] for c in columns] + [word]
+        yield columns, counts
+        node = np.full(len(ids), -1, np.int64)
+        node[ask] = of
+
+
 class Vocabulary:
     """Word counts by hash, over the buckets' mapped files."""
 
@@ -178,26 +233,39 @@ class Shard:
     def __init__(self, path: str):
         parts = load(map_file(path))
         level = lambda name: EliasFano({k: parts[f"{name}.{k}"] for k in ("n", "high", "rank", "low")})
-        self.histories, self.pointers, self.children, self.prob = level("histories"), level("pointers"), level("children"), parts["prob"]
+        self.histories, self.prob = level("histories"), parts["prob"]
+        self.pointers, self.children, self.counts = {}, {}, {}
+        for n in range(2, int(parts["order"][0]) + 1):
+            tag = "" if n == 2 else str(n)
+            self.pointers[n], self.children[n], self.counts[n] = level(f"pointers{tag}"), level(f"children{tag}"), parts.get(f"count{n}")
 
     def find(self, history: np.ndarray, word: np.ndarray) -> np.ndarray:
         """Index of each pair among the children, or -1; the search is relative to the history's range."""
-        out = np.full(len(history), -1, np.int64)
+        if not len(history):
+            return np.empty(0, np.int64)
         # Queries come in order of the history, so each distinct one is resolved once.
         first = np.flatnonzero(np.concatenate([[True], history[1:] != history[:-1]]))
-        node = self.histories.find(history[first].astype(np.uint64))
+        size = np.diff(np.append(first, len(history)))
+        return self.child(2, np.repeat(self.histories.find(history[first].astype(np.uint64)), size), word)
+
+    def child(self, n: int, parent: np.ndarray, word: np.ndarray) -> np.ndarray:
+        """Index of the n-gram made of each parent node (-1: none) and word, or -1; equal parents stand together."""
+        out = np.full(len(parent), -1, np.int64)
+        pointers, children = self.pointers[n], self.children[n]
+        first = np.flatnonzero(np.concatenate([[True], parent[1:] != parent[:-1]])) if len(parent) else np.empty(0, np.int64)
+        node = parent[first]
         low = np.zeros(len(first), np.int64)
         high, base = low.copy(), np.zeros(len(first), np.uint64)
         some = np.flatnonzero(node >= 0)
         if not len(some):
             return out
-        low[some] = self.pointers.get(node[some]).astype(np.int64)
-        high[some] = self.pointers.get(node[some] + 1).astype(np.int64)
-        later = some[low[some] > 0]
-        base[later] = self.children.get(low[later] - 1) + np.uint64(1)
-        size = np.diff(np.append(first, len(history)))
-        ask = np.flatnonzero(np.repeat(node >= 0, size))
-        at = self.children.find(np.repeat(base, size)[ask] + word[ask].astype(np.uint64))
+        low[some] = pointers.get(node[some]).astype(np.int64)
+        high[some] = pointers.get(node[some] + 1).astype(np.int64)
+        later = some[(low[some] > 0) & (high[some] > low[some])]
+        base[later] = children.get(low[later] - 1) + np.uint64(1)
+        size = np.diff(np.append(first, len(parent)))
+        ask = np.flatnonzero(np.repeat(high > low, size))
+        at = children.find(np.repeat(base, size)[ask] + word[ask].astype(np.uint64))
         inside = (at >= np.repeat(low, size)[ask]) & (at < np.repeat(high, size)[ask])
         out[ask] = np.where(inside, at, -1)
         return out
@@ -212,18 +280,35 @@ def shard_of(history: np.ndarray, word: np.ndarray, shards: int, hot: np.ndarray
     return (key % np.uint64(shards)).astype(np.int64)
 
 
-def write_shard(path: str, keys: np.ndarray, counts: np.ndarray, vocabulary: Vocabulary, mu: float) -> None:
-    history, word = (keys >> np.uint64(32)).astype(np.int64), (keys & np.uint64(0xFFFFFFFF)).astype(np.int64)
-    first = np.flatnonzero(np.concatenate([[True], history[1:] != history[:-1]])) if len(keys) else np.empty(0, np.int64)
+def relative(parent: np.ndarray, word: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """First row of each parent, and the words as one monotone sequence."""
+    if not len(parent):
+        return np.empty(0, np.int64), word
+    first = np.flatnonzero(np.concatenate([[True], parent[1:] != parent[:-1]]))
+    size = np.diff(np.append(first, len(parent)))
+    last = word[np.cumsum(size) - 1]
+    return first, word + np.repeat(np.concatenate([[0], np.cumsum(last + 1)])[:-1], size)
+
+
+def write_shard(path: str, levels: list[tuple[np.ndarray, np.ndarray]], vocabulary: Vocabulary, mu: float) -> None:
+    """``levels``: keys in order and counts, of pairs (history, word) and then of (index of the parent, word)."""
+    keys, counts = levels[0]
+    history, word = halves(keys)
+    first, children = relative(history, word)
     size = np.diff(np.append(first, len(keys)))
-    last = word[np.cumsum(size) - 1] if len(keys) else word
-    base = np.concatenate([[0], np.cumsum(last + 1)])[:-1] if len(keys) else last
     names, of = np.unique(word, return_inverse=True)
     p1 = vocabulary.unigram(vocabulary.count_of(names))[of]
     total = np.repeat(vocabulary.count_of(history[first]), size)
     prob = (counts + mu * p1) / (total + mu)
-    parts = {"prob": np.minimum(np.ceil(-np.log10(prob) * STEP), 65535).astype(np.uint16)}
-    for name, values in (("histories", history[first]), ("pointers", np.append(first, len(keys))), ("children", word + np.repeat(base, size))):
+    parts = {"order": np.array([len(levels) + 1]), "prob": np.minimum(np.ceil(-np.log10(prob) * STEP), 65535).astype(np.uint16)}
+    sequences = {"histories": history[first], "pointers": np.append(first, len(keys)), "children": children}
+    for n, (keys, counts) in enumerate(levels, 2):
+        if n > 2:
+            parent, word = halves(keys)
+            sequences |= {f"pointers{n}": np.searchsorted(parent, np.arange(len(levels[n - 3][0]) + 1)), f"children{n}": relative(parent, word)[1]}
+        if len(levels) > 1:
+            parts[f"count{n}"] = code_counts(counts)
+    for name, values in sequences.items():
         parts |= {f"{name}.{k}": v for k, v in encode(values).items()}
     put_file(path, [dump(parts)])
 
@@ -244,7 +329,7 @@ class Trie:
         return self.shards[k]
 
     def log10(self, ids: np.ndarray, counts: np.ndarray, sizes: np.ndarray) -> np.ndarray:
-        """log10 P of each token of the texts after the one before it."""
+        """log10 P of each token of the texts after the ones before it."""
         p1 = np.log10(self.vocabulary.unigram(counts))
         if not self.meta["tokens"]:
             return p1
@@ -256,21 +341,49 @@ class Trie:
         out = p1 + np.where(before >= 0, np.log10(mu / (seen + mu)), 0.0)
         ask = np.flatnonzero((before >= 0) & (ids >= 0))
         keys, of = np.unique((before[ask].astype(np.uint64) << np.uint64(32)) | ids[ask].astype(np.uint64), return_inverse=True)
-        history, word = (keys >> np.uint64(32)).astype(np.int64), (keys & np.uint64(0xFFFFFFFF)).astype(np.int64)
+        history, word = halves(keys)
         place = shard_of(history, word, self.meta["shards"], self.hot)
         order = np.argsort(place, kind="stable")
         cuts = np.searchsorted(place[order], np.arange(self.meta["shards"] + 1))
-        value = np.full(len(keys), np.nan)
+        value, nodes = np.full(len(keys), np.nan), np.full(len(keys), -1, np.int64)
         for k in np.flatnonzero(np.diff(cuts)):
             at, shard = order[cuts[k] : cuts[k + 1]], self.shard(int(k))
             if shard is not None:
                 node = shard.find(history[at], word[at])
                 hit = node >= 0
                 value[at[hit]] = shard.prob[node[hit]] / -STEP
+                nodes[at] = node
         found = value[of]
         out[ask] = np.where(np.isnan(found), out[ask], found)
+        if self.meta["order"] > 2:
+            node, home = np.full(len(ids), -1, np.int64), np.zeros(len(ids), np.int64)
+            node[ask], home[ask] = nodes[of], place[of]
+            self.lengthen(out, ids, places(sizes), node, home)
         return out
 
+    def lengthen(self, out: np.ndarray, ids: np.ndarray, at: np.ndarray, node: np.ndarray, home: np.ndarray) -> None:
+        """Carries log10 P after one word on to longer contexts; ``node`` and ``home`` place the pair that ends at each token."""
+        nu = self.meta["nu"]
+        for n in range(3, self.meta["order"] + 1):
+            ask = np.flatnonzero(at >= n - 2)
+            ask = ask[node[ask - 1] >= 0]
+            context, shard_at = node[ask - 1], home[ask - 1]
+            node, home = np.full(len(ids), -1, np.int64), np.zeros(len(ids), np.int64)
+            home[ask] = shard_at
+            order = np.argsort(shard_at, kind="stable")
+            cuts = np.searchsorted(shard_at[order], np.arange(self.meta["shards"] + 1))
+            for k in np.flatnonzero(np.diff(cuts)):
+                mine, shard = order[cuts[k] : cuts[k + 1]], self.shard(int(k))
+                place, known = ask[mine], ids[ask[mine]] >= 0
+                keys, of = np.unique(joined(context[mine][known], ids[place[known]]), return_inverse=True)
+                found = np.full(len(mine), -1, np.int64)
+                found[known] = shard.child(n, *halves(keys))[of]
+                node[place] = found
+                seen, hit = np.zeros(len(mine)), found >= 0
+                seen[hit] = counts_of(shard.counts[n][found[hit]])
+                total = counts_of(shard.counts[n - 1][context[mine]], up=True)  # so that sums stay below one
+                out[place] = np.log10((seen + nu * 10.0 ** out[place]) / (total + nu))
+
 
 _TRIES: dict[str, Trie] = {}
 
@@ -283,8 +396,10 @@ def opened(meta: dict) -> Trie:
     return _TRIES[meta["path"]]
 
 
-def train(docs: DataFrame, text_col: str = "text", mu: float = MU, shard_tokens: int = SHARD_TOKENS) -> dict:
-    """Count words and pairs of all texts and write the model; returns where it is and its totals."""
+def train(docs: DataFrame, text_col: str = "text", mu: float = MU, shard_tokens: int = SHARD_TOKENS, order: int = 2, nu: float = NU) -> dict:
+    """Count words and n-grams of two to ``order`` words of all texts and write the model; returns where it is and its totals."""
+    if order < 2:
+        raise ValueError("the trie starts with pairs")
     spark = docs.sparkSession
     path = scratch(spark, "ngrams")
     buckets = max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
@@ -330,7 +445,7 @@ def train(docs: DataFrame, text_col: str = "text", mu: float = MU, shard_tokens:
     tokens, ones, twos = (sum(r[k] for r in rows) for k in ("tokens", "ones", "twos"))
     discount = min(0.95, max(0.05, ones / (ones + 2 * twos))) if ones else 0.5
     shards = max(1, -(-tokens // shard_tokens))
-    meta = {"path": path, "buckets": buckets, "sizes": sizes, "tokens": tokens, "types": sum(sizes), "discount": discount, "shards": shards, "mu": mu, "filled": [False] * shards}
+    meta = {"path": path, "buckets": buckets, "sizes": sizes, "tokens": tokens, "types": sum(sizes), "discount": discount, "shards": shards, "mu": mu, "order": order, "nu": nu, "filled": [False] * shards}
     if sum(sizes) >= 2**32:
         raise ValueError("word ids take 32 bits; use several models")
 
@@ -338,52 +453,55 @@ def train(docs: DataFrame, text_col: str = "text", mu: float = MU, shard_tokens:
         vocabulary = Vocabulary(path, buckets, sizes, tokens, discount)
         sequences, hot = Sequences(vocabulary), vocabulary.hot(shards)
         end_id = int(vocabulary.ids(hashes_of([END]))[0][0])
-        keys: list[np.ndarray] = []
-        counts: list[np.ndarray] = []
+        held: list[tuple[np.ndarray, np.ndarray]] = []
 
         def blocks():
-            key, count = merge(keys, counts)
-            keys.clear()
-            counts.clear()
-            history, word = (key >> np.uint64(32)).astype(np.int64), (key & np.uint64(0xFFFFFFFF)).astype(np.int64)
-            place = shard_of(history, word, shards, hot)
-            order = np.argsort(place, kind="stable")
-            cuts = np.searchsorted(place[order], np.arange(shards + 1))
-            some, data = np.flatnonzero(np.diff(cuts)), []
-            for k in some:
-                at = order[cuts[k] : cuts[k + 1]]
-                h, w, c = history[at], word[at], count[at]
-                small = c < 255
-                data.append(pack(np.diff(h, prepend=0).astype(np.uint32), w.astype(np.uint32), np.where(small, c, 255).astype(np.uint8), c[~small].astype(np.uint32)))
-            return pa.RecordBatch.from_arrays([pa.array(some, pa.int32()), pa.array(data, pa.binary())], names=["part", "block"])
-
-        held = 0
+            ids, sizes = (np.concatenate(x) for x in zip(*held))
+            held.clear()
+            for columns, count in count_ngrams(ids, sizes, end_id, order):
+                place = shard_of(columns[0], columns[1], shards, hot)
+                by = np.argsort(place, kind="stable")
+                cuts = np.searchsorted(place[by], np.arange(shards + 1))
+                some, data = np.flatnonzero(np.diff(cuts)), []
+                for k in some:
+                    at = by[cuts[k] : cuts[k + 1]]
+                    c = count[at]
+                    small = c < 255
+                    data.append(pack(np.diff(columns[0][at], prepend=0).astype(np.uint32), *(x[at].astype(np.uint32) for x in columns[1:]), np.where(small, c, 255).astype(np.uint8), c[~small].astype(np.uint32)))
+                yield pa.RecordBatch.from_arrays([pa.array(some, pa.int32()), pa.array(data, pa.binary())], names=["part", "block"])
+
+        total = 0
         for batch in batches:
             for at in range(0, batch.num_rows, BLOCK_ROWS):
                 ids, _, token_counts = sequences.of(texts(batch.column("text").slice(at, BLOCK_ROWS)))
-                pairs = (with_history(ids, token_counts, end_id).astype(np.uint64) << np.uint64(32)) | ids.astype(np.uint64)
-                key, count = np.unique(pairs, return_counts=True)
-                keys.append(key)
-                counts.append(count)
-                held += len(key)
-                if held > 6_000_000:
-                    yield blocks()
-                    held = 0
-        if keys:
-            yield blocks()
+                held.append((ids, token_counts))
+                total += len(ids)
+                if total > COUNT_TOKENS:
+                    yield from blocks()
+                    total = 0
+        if held:
+            yield from blocks()
 
     def merge_pairs(table: pa.Table) -> pa.Table:
         shard = table.column("part")[0].as_py()
-        keys, counts = [], []
+        found: dict[int, list] = {n: [] for n in range(2, order + 1)}
         for block in table.column("block").to_pylist():
-            h, w, c, large = unpack(block)
+            *columns, c, large = unpack(block)
             c = c.astype(np.int64)
             c[c == 255] = large
-            keys.append((np.cumsum(h.astype(np.uint64)) << np.uint64(32)) | w.astype(np.uint64))
-            counts.append(c)
-        key, count = merge(keys, counts)
-        write_shard(f"{path}/pairs-{shard:06d}.bin", key, count, Vocabulary(path, buckets, sizes, tokens, discount), mu)
-        return pa.Table.from_pylist([{"part": shard, "pairs": len(key)}], schema=pa.schema([("part", pa.int32()), ("pairs", pa.int64())]))
+            columns[0] = np.cumsum(columns[0].astype(np.uint64))
+            found[len(columns)].append((columns, c))
+        levels: list[tuple[np.ndarray, np.ndarray]] = []
+        for n in range(2, order + 1):
+            keys = [np.empty(0, np.uint64)]
+            for columns, _ in found[n]:
+                parent = columns[0]
+                for (above, _), word in zip(levels, columns[1:]):
+                    parent = np.searchsorted(above, joined(parent, word))
+                keys.append(joined(parent, columns[-1]))
+            levels.append(merge(keys, [np.empty(0, np.int64), *(c for _, c in found.pop(n))]))
+        write_shard(f"{path}/pairs-{shard:06d}.bin", levels, Vocabulary(path, buckets, sizes, tokens, discount), mu)
+        return pa.Table.from_pylist([{"part": shard, "pairs": len(levels[0][0])}], schema=pa.schema([("part", pa.int32()), ("pairs", pa.int64())]))
 
     if tokens:
         for r in docs.mapInArrow(count_pairs, "part int, block binary").groupBy("part").applyInArrow(merge_pairs, "part int, pairs bigint").collect():
@@ -416,7 +534,7 @@ def score(docs: DataFrame, meta: dict, text_col: str = "text", prefix: str = "")
     return docs.mapInArrow(run, schema)
 
 
-def query(docs: DataFrame, folds: int = 7, held: int = 2) -> DataFrame:
+def query(docs: DataFrame, folds: int = 7, held: int = 2, order: int = QUERY_ORDER) -> DataFrame:
     docs = docs.select("doc_id", "text").withColumn("held_out", F.coalesce(remainder("doc_id", folds) == held, F.lit(False)))
-    meta = train(docs.filter("not held_out"))
+    meta = train(docs.filter("not held_out"), order=order)
     return score(docs, meta).select("doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score")
