@@ -5,7 +5,7 @@ from collections import Counter
 import numpy as np
 import pytest
 
-from tilejoin.llm import main_text, minhash, ngram_trie
+from tilejoin.llm import main_text, minhash, ngram_trie, toxicity
 
 
 # -- 4 ------------------------------------------------------------------------------
@@ -68,3 +68,10 @@ def test_counts_in_sixteen_bits():
     c = np.array([0, 1, 32767, 32768, 100_000, 10**9])
     down, up = ngram_trie.counts_of(ngram_trie.code_counts(c)), ngram_trie.counts_of(ngram_trie.code_counts(c), up=True)
     assert (down[:4] == c[:4]).all() and (down <= c).all() and (up >= c).all() and (up <= down * 1.001).all()
+
+
+# -- 8 ------------------------------------------------------------------------------
+def test_capitals_vote_over_the_whole_text():
+    late, early = "quiet " * 700 + "LOUD " * 2000, "LOUD " * 900 + "quiet " * 2000
+    vote = lambda text: toxicity.votes_of(text, [0], ["word:x"], ["word"])[-1]
+    assert vote(late) == toxicity.TOXIC and vote(early) == toxicity.NONE

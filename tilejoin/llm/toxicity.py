@@ -96,8 +96,8 @@ def votes_of(text: str, found: list[int], features: list[str], kinds: list[str])
     disguised = {w.translate(_LEET) for w in text.lower().split() if not w.isalpha()}
     out.append(TOXIC if not disguised.isdisjoint(_INSULTS) else NONE)
     out.append(TOXIC if len(names) >= 3 else CLEAN if not names else NONE)
-    letters = sum(map(str.isupper, text[:4000]))
-    out.append(NONE if letters * 2 < min(len(text), 4000) or not text else TOXIC if names else CLEAN)
+    letters = sum(map(str.isupper, text))
+    out.append(NONE if letters * 2 < len(text) or not text else TOXIC if names else CLEAN)
     return out
 
 
