@@ -5,7 +5,7 @@ from collections import Counter
 import numpy as np
 import pytest
 
-from tilejoin.llm import main_text, minhash, ngram_trie, toxicity
+from tilejoin.llm import chat_tree, main_text, minhash, ngram_trie, toxicity
 
 
 # -- 4 ------------------------------------------------------------------------------
@@ -75,3 +75,12 @@ def test_capitals_vote_over_the_whole_text():
     late, early = "quiet " * 700 + "LOUD " * 2000, "LOUD " * 900 + "quiet " * 2000
     vote = lambda text: toxicity.votes_of(text, [0], ["word:x"], ["word"])[-1]
     assert vote(late) == toxicity.TOXIC and vote(early) == toxicity.NONE
+
+
+# -- 5 ------------------------------------------------------------------------------
+def test_turns_shared_beyond_sixteen_stand_once(spark):
+    start = [f"turn {i}" for i in range(18)]
+    rows = [(c, i, "user", x) for c in range(40) for i, x in enumerate([*start, f"branch {c % 4}", f"leaf {c}"])]
+    packs, _ = chat_tree.format_conversations(spark.createDataFrame(rows, "conv_id bigint, turn bigint, role string, text string"))
+    text = "".join(r["text"] for r in packs.collect())
+    assert [text.count(chat_tree.format_turn("user", f"branch {k}")) for k in range(4)] == [1] * 4

@@ -87,7 +87,7 @@ def assemble(rows: DataFrame, conv_col: str = "conv_id", turn_col: str = "turn",
         def close():
             keys = [turn_key(r, t) for r, t in turns]
             digest = hashlib.blake2b("".join(keys).encode(), digest_size=16).hexdigest()
-            out.append((open_id, digest, "".join(keys[:16]) + digest, [{"role": r, "text": t} for r, t in turns]))
+            out.append((open_id, digest, "".join(keys) + digest, [{"role": r, "text": t} for r, t in turns]))
 
         def batch_of(found):
             return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*found), (pa.int64(), pa.string(), pa.string(), _TURN_TYPE))], names=["conv_id", "digest", "chain", "turns"])
