@@ -5,7 +5,7 @@ from collections import Counter
 import numpy as np
 import pytest
 
-from tilejoin.llm import chat_tree, main_text, minhash, ngram_trie, toxicity
+from tilejoin.llm import chat_tree, licenses, main_text, minhash, ngram_trie, toxicity
 
 
 # -- 4 ------------------------------------------------------------------------------
@@ -84,3 +84,9 @@ def test_turns_shared_beyond_sixteen_stand_once(spark):
     packs, _ = chat_tree.format_conversations(spark.createDataFrame(rows, "conv_id bigint, turn bigint, role string, text string"))
     text = "".join(r["text"] for r in packs.collect())
     assert [text.count(chat_tree.format_turn("user", f"branch {k}")) for k in range(4)] == [1] * 4
+
+
+# -- 6 ------------------------------------------------------------------------------
+def test_license_of_common_words_is_found():
+    text = "You may use this software for any purpose"
+    assert [x["family"] for x in licenses.inspect(text, licenses.classifier())[1]] == ["ISC"]

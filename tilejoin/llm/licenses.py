@@ -9,7 +9,7 @@ while the best family stays under the threshold that keeps 99 % of held-out exce
 is confirmed when the paragraph's word 3-grams are contained in that family's templates; unconfirmed ones
 count as unknown too.
 
-Paragraphs without any word of the feature vocabulary cannot score above "none" and are passed over.
+Paragraphs without a telling license word or an n-gram of a template cannot score above "none" and are passed over.
 
 Defined results: null or empty text has no license; repeated lines count each; many families in one text are
 listed in order of name.
@@ -168,13 +168,14 @@ def inspect(text: str, model: Classifier) -> tuple[int, list[dict]]:
     low = text.lower()
     paragraphs = LINE.findall(low)
     out = []
-    if any(w in low for w in _stems(model)):
-        for i, p in enumerate(paragraphs):
-            words = words_of(p)
-            if not model.gate.isdisjoint(words):
-                name, score, confirmed = model.classify(words)
-                if name != NONE:
-                    out.append({"line": i, "family": name, "score": score, "confirmed": confirmed})
+    gated = any(w in low for w in _stems(model))
+    for i, p in enumerate(paragraphs):
+        words = words_of(p)
+        # Without a gate word only a template can confirm, which takes a common n-gram of this length.
+        if (gated and not model.gate.isdisjoint(words)) or not grams(words, (min(3, len(words)),)).isdisjoint(model.index):
+            name, score, confirmed = model.classify(words)
+            if name != NONE:
+                out.append({"line": i, "family": name, "score": score, "confirmed": confirmed})
     return len(paragraphs), out
 
 
