@@ -11,7 +11,10 @@ Lines inside ``article`` or ``main`` have the threshold as a bonus on their weig
 Stretches there stand for the page if they hold at least half of the weight of all; else all stretches count.
 
 Defined results: null or empty html gives an empty text; a page without a surge gives an empty text;
-an unclosed element ends with its parent or the page; an unclosed boilerplate element hides nothing.
+an unclosed element ends with its parent or the page; an unclosed boilerplate element hides nothing.  Where a quoted
+attribute stays open to the end of the page, tags from there on end at their first ``>``.  Each row is a page of its own, so
+repeated rows repeat, and an empty table gives an empty one.  Columns of the input that have a new column's name
+need ``prefix``, else ``extract`` raises.  The scan is linear in the page.
 """
 
 from __future__ import annotations
@@ -31,7 +34,10 @@ BLANKS = WINDOW
 #: Added to the weight of a line inside a marked article.
 BONUS = SURGE
 
-_TAG = re.compile(r"""<!--.*?(?:-->|\Z)|<!\[CDATA\[|\]\]>|<[!?][^>]*>|<(/?)([a-zA-Z][a-zA-Z0-9:-]*)((?:[^"'>]|"[^"]*"|'[^']*')*)>|<(/?)([a-zA-Z][a-zA-Z0-9:-]*)([^>]*)>""", re.S)
+_OPEN = re.compile(r"</?([a-zA-Z][a-zA-Z0-9:-]*)")
+_CLOSING = re.compile(r"</([a-zA-Z][a-zA-Z0-9:-]*)")
+_BODY = re.compile("<body", re.I | re.A)
+_VALUE = re.compile(r"""=\s*(["'])|>""")
 _ATTR = re.compile(r"""([a-zA-Z-]+)\s*(?:=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+)))?""")
 _PART = re.compile(r"[A-Z]?[a-z]+|[A-Z]+(?![a-z])|\d+")
 #: Elements whose content is no text.
@@ -71,14 +77,70 @@ def is_boilerplate(tag: str, attrs: str, inside: bool) -> bool:
     return not named.isdisjoint(MARKS if tag not in ARTICLE else {"comment", "comments", "reply", "ad", "related"})
 
 
+class Markup:
+    """Tags of a page, found in one pass; offsets are those of the page itself."""
+
+    def __init__(self, page: str):
+        self.page, self.broken = page, False
+        self.last_end = page.rfind(">")
+        self.last_quote = {q: page.rfind(q) for q in "\"'"}
+        #: where the last closing tag of each name begins
+        self.last_close = {m[1].lower(): m.start() for m in _CLOSING.finditer(page)}
+
+    def closes(self, tag: str, at: int) -> bool:
+        return self.last_close.get(tag, -1) >= at
+
+    def closing(self, tag: str, at: int) -> int:
+        """Where the next closing tag of this name begins, or -1."""
+        if not self.closes(tag, at):
+            return -1
+        return re.compile(rf"</{re.escape(tag)}(?![a-zA-Z0-9:-])", re.I | re.A).search(self.page, at).start()
+
+    def end_of(self, at: int) -> int:
+        """The ``>`` that ends a tag whose name ends at ``at``; quoted values may hold that sign."""
+        first = self.page.find(">", at)
+        while not self.broken:
+            m = _VALUE.search(self.page, at)
+            if not m:
+                self.broken = True
+            elif not m[1]:
+                return m.start()
+            elif self.last_quote[m[1]] < m.end():
+                self.broken = True
+            else:
+                at = self.page.find(m[1], m.end()) + 1
+        return first
+
+    def next(self, at: int) -> tuple[int, int, str, bool, str] | None:
+        """(start, end, name, closing, attributes) of the next tag; comments and declarations have no name."""
+        page = self.page
+        while True:
+            start = page.find("<", at)
+            if start < 0:
+                return None
+            if page.startswith("<!--", start):
+                end = page.find("-->", start + 4)
+                return start, end + 3 if end >= 0 else len(page), "", False, ""
+            if page.startswith("<![CDATA[", start):
+                return start, start + 9, "", False, ""
+            if self.last_end <= start:
+                return None
+            if page[start + 1] in "!?":
+                return start, page.find(">", start) + 1, "", False, ""
+            m = _OPEN.match(page, start)
+            if m:
+                end = self.end_of(m.end())
+                return start, end + 1, m[1].lower(), page[start + 1] == "/", page[m.end() : end]
+            at = start + 1
+
+
 def lines_of(page: str) -> list[Line]:
     """Blocks of text in page order; blank lines stand at the borders of sections."""
     lines: list[Line] = []
     parts: list[str] = []
     linked = at = links = articles = 0
     hidden: list[str] = []  # the boilerplate element that is open, and elements of its name inside it
-    lower = page.lower()
-    size = len(page)
+    markup, size = Markup(page), len(page)
 
     def flush() -> None:
         nonlocal linked
@@ -90,25 +152,24 @@ def lines_of(page: str) -> list[Line]:
             linked = 0
 
     while at < size:
-        m = _TAG.search(page, at)
-        end = m.start() if m else size
+        found = markup.next(at)
+        end = found[0] if found else size
         if end > at:
-            parts.append(page[at:end])
+            text = page[at:end].replace("]]>", "")
+            parts.append(text)
             if links:
-                linked += len(page[at:end].strip())
-        if not m:
+                linked += len(text.strip())
+        if not found:
             break
-        at = m.end()
-        tag = (m[2] or m[5] or "").lower()
+        _, at, tag, closing, attrs = found
         if not tag:
             continue
-        closing, attrs = (m[1] or m[4]) == "/", m[3] or m[6] or ""
         if tag in RAW:
             if not closing and not attrs.endswith("/"):
-                close = lower.find(f"</{tag}", at)
+                close = markup.closing(tag, at)
                 if close < 0 and tag == "head":
-                    close = lower.find("<body", at)
-                    at = close if close >= 0 else at
+                    body = _BODY.search(page, at)
+                    at = body.start() if body else at
                 elif close >= 0:
                     after = page.find(">", close)
                     at = after + 1 if after >= 0 else size
@@ -119,7 +180,7 @@ def lines_of(page: str) -> list[Line]:
             links = max(0, links + (-1 if closing else 1))
             continue
         if tag not in BLOCK:
-            if not closing and not hidden and attrs and tag not in _VOID and is_boilerplate(tag, attrs, articles > 0) and lower.find(f"</{tag}", at) >= 0:
+            if not closing and not hidden and attrs and tag not in _VOID and is_boilerplate(tag, attrs, articles > 0) and markup.closes(tag, at):
                 flush()
                 hidden.append(tag)
             elif hidden and tag == hidden[0]:
@@ -140,7 +201,7 @@ def lines_of(page: str) -> list[Line]:
                     hidden.append(tag)
             if len(hidden) == 1 and not closing and tag in _IMPLIED.get(hidden[0], ()):
                 hidden.pop()
-        elif not closing and tag not in _VOID and is_boilerplate(tag, attrs, articles > 0) and (tag in _IMPLIED or lower.find(f"</{tag}", at) >= 0):
+        elif not closing and tag not in _VOID and is_boilerplate(tag, attrs, articles > 0) and (tag in _IMPLIED or markup.closes(tag, at)):
             hidden.append(tag)
         if tag in ARTICLE and not hidden:
             articles = max(0, articles + (-1 if closing else 1))
@@ -195,6 +256,8 @@ def main_text(page: str) -> str:
 def extract(pages: DataFrame, html_col: str = "html", prefix: str = "") -> DataFrame:
     """Replaces the html column by text and n_chars (its code points); other columns pass through."""
     others = [c for c in pages.columns if c != html_col]
+    if {prefix + "text", prefix + "n_chars"} & set(others):
+        raise ValueError("a column has the name of a new one; give a prefix")
     schema = T.StructType([pages.schema[c] for c in others] + [T.StructField(prefix + "text", T.StringType()), T.StructField(prefix + "n_chars", T.LongType())])
 
     def run(batches):

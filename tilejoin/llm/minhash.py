@@ -306,10 +306,28 @@ def repeated_ids(full: DataFrame) -> DataFrame:
 
 
 def deduplicate(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
-    """One document of each group of near copies, all columns as they came; rows without an id stay."""
+    """One document of each group of near copies, all columns as they came.
+
+    Rows that share an id are one group, and one row of them stays: that of the smallest text (null first), and of equal
+    texts any.  Rows without an id have no group; of those with equal texts one stays.
+    """
     groups = near_duplicates(docs, id_col, text_col, **options)
-    gone = groups.filter("not kept").select("doc_id").distinct()
-    return docs.join(gone, docs[id_col].cast("bigint") == gone["doc_id"], "left_anti")
+    gone = groups.filter("not kept").select(F.col("doc_id").alias("__gone")).distinct()
+    key = docs[id_col].cast("bigint")
+    kept = docs.join(gone, key == gone["__gone"], "left_anti")
+    # Ids alone say which rows need a look; only those rows travel.
+    again = docs.groupBy(key.alias("__again")).count().filter("count > 1 and __again is not null").select("__again")
+    again = materialize(again, "again")
+    nameless = docs.filter(key.isNull()).limit(2).count() > 1
+    if again.isEmpty() and not nameless:
+        return kept
+    single = kept.filter(key.isNotNull()).join(again, key == again["__again"], "left_anti")
+    several = kept.join(again, key == again["__again"]).drop("__again")
+    rest = [F.col(c) for c in docs.columns]
+    # Sums up inside tasks before it shuffles, so an id of any number of rows is a few of them.
+    one = several.groupBy(key.alias("__again")).agg(F.min_by(F.struct(*rest), F.struct(F.col(text_col).isNotNull(), F.col(text_col))).alias("__row")).select("__row.*")
+    lone = kept.filter(key.isNull()).groupBy(F.sha2(F.col(text_col), 256).alias("__text")).agg(F.first(F.struct(*rest)).alias("__row")).select("__row.*")
+    return single.unionByName(one).unionByName(lone)
 
 
 def query(docs: DataFrame) -> DataFrame:

@@ -12,11 +12,13 @@
 
 Only the text enters a score.  Scoring is one pass over whole texts, without a shuffle.
 
-Bounds: ``sample`` labelled rows (those of the smallest hash, so the choice is the same on every run and
-spread evenly), ``features`` evidence features.  Equal texts in the sample count once.
+Bound: ``sample`` labelled rows (those of the smallest hash, so the choice is the same on every run and
+spread evenly).  All their evidence features count.  Equal texts in the sample count once.
 
 Defined results: null or empty text scores as a text without evidence; labels that are null, for unknown
-documents, or absent altogether leave the public list and the patterns; repeated labels of a row all count.
+documents, or absent altogether leave the public list and the patterns; repeated labels of a row all count; rows that
+repeat an id are scored each by its own text; whole texts are read, however long; an empty table gives an empty one.
+Columns of the input pass through ``scan``; one named like the new column needs ``prefix``, else ``scan`` raises.
 """
 
 from __future__ import annotations
@@ -34,7 +36,7 @@ from pyspark.sql import types as T
 
 from .common import remainder
 
-SAMPLE, FEATURES = 20_000, 3_000
+SAMPLE = 20_000
 #: Evidence: least number of toxic texts (and share of them), least share of toxic among its texts.
 MIN_TEXTS, MIN_SHARE, MIN_PRECISION = 4, 0.004, 0.8
 PREFIX, SUFFIX = range(3, 8), range(4, 7)
@@ -92,7 +94,7 @@ def votes_of(text: str, found: list[int], features: list[str], kinds: list[str])
     have = Counter(n.partition(":")[0] for n in names)
     out = [TOXIC if have[k] else CLEAN for k in kinds]
     words = words_of(text)
-    out.append(TOXIC if not words.isdisjoint(_INSULTS) else CLEAN if len(words) > 200 else NONE)
+    out.append(TOXIC if not words.isdisjoint(_INSULTS) else NONE)
     disguised = {w.translate(_LEET) for w in text.lower().split() if not w.isalpha()}
     out.append(TOXIC if not disguised.isdisjoint(_INSULTS) else NONE)
     out.append(TOXIC if len(names) >= 3 else CLEAN if not names else NONE)
@@ -105,7 +107,7 @@ _INSULTS = frozenset(INSULTS)
 _RULES = 4
 
 
-def mine(sample: DataFrame, limit: int = FEATURES) -> list[str]:
+def mine(sample: DataFrame) -> list[str]:
     """Features of the sample (text, y) that mark toxic texts; counts are summed in tasks, then by a shuffle."""
     y = sample.agg(F.sum("y").alias("pos")).first()["pos"] or 0
     if not y:
@@ -125,7 +127,7 @@ def mine(sample: DataFrame, limit: int = FEATURES) -> list[str]:
 
     counted = sample.mapInArrow(count, "feature string, pos bigint, neg bigint").groupBy("feature").agg(F.sum("pos").alias("pos"), F.sum("neg").alias("neg"))
     good = counted.filter((F.col("pos") >= least) & (F.col("pos") >= MIN_PRECISION * (F.col("pos") + F.col("neg"))))
-    return [r["feature"] for r in good.orderBy(F.desc(F.col("pos") - 4 * F.col("neg")), "feature").limit(limit).collect()]
+    return [r["feature"] for r in good.orderBy(F.desc(F.col("pos") - 4 * F.col("neg")), "feature").collect()]  # fewer than the parts of the sampled words
 
 
 class LabelModel:
@@ -250,6 +252,8 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
 def scan(docs: DataFrame, trained: dict, text_col: str = "text", keep=None, prefix: str = "") -> DataFrame:
     """Without ``keep``: the columns of ``docs`` but the text, plus score.  With it: rows whose score it accepts."""
     others = [c for c in docs.columns if c != text_col]
+    if keep is None and prefix + "score" in others:
+        raise ValueError("a column has the name of the new one; give a prefix")
     schema = docs.schema if keep is not None else T.StructType([docs.schema[c] for c in others] + [T.StructField(prefix + "score", T.DoubleType())])
     features, weights, bias = trained["features"], trained["weights"], trained["bias"]
 
