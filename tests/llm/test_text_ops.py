@@ -106,7 +106,7 @@ def test_components_equal_brute_force(spark, docs):
 def test_dedup_keeps_one_of_each_group_and_all_columns(docs, empty):
     kept = minhash.deduplicate(docs)
     assert kept.columns == docs.columns
-    assert sorted((r["doc_id"] or -1) for r in kept.collect()) == [-1, 1, 1, 3, 4, 5, 7, 8, 10]
+    assert sorted((r["doc_id"] or -1) for r in kept.collect()) == [-1, 1, 3, 4, 5, 7, 8, 10]  # id 1 stands twice in the input
     assert minhash.query(empty).count() == 0
 
 

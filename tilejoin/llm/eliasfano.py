@@ -17,6 +17,8 @@ for _b in range(256):
     _at = np.flatnonzero(_BYTES[_b])
     _PLACE[_b, : len(_at)] = _at
 del _b, _at
+_ALL = np.uint64(0xFFFFFFFFFFFFFFFF)
+_PAIRS, _FOURS, _NIBBLES, _LANES, _TOPS = (np.uint64(x * 0x0101010101010101) for x in (0x55, 0x33, 0x0F, 0x01, 0x80))
 
 
 def encode(values: np.ndarray) -> dict[str, np.ndarray]:
@@ -45,33 +47,40 @@ class EliasFano:
     def __init__(self, parts: dict[str, np.ndarray]):
         self.n, self.low, self.size = (int(x) for x in parts["n"])
         self.high, self.rank, self.lows = parts["high"], parts["rank"], parts["low"]
+        self.words = self.high.view(np.uint64)
         self.clear = (np.arange(len(self.rank), dtype=np.int64) * 64 - self.rank).astype(np.int64)
 
     def __len__(self) -> int:
         return self.n
 
-    def _select(self, k: np.ndarray, before: np.ndarray, flip: int) -> np.ndarray:
-        """Position of the k-th set (flip 0) or clear (flip 255) bit."""
-        word = np.searchsorted(before, k, side="right") - 1
-        rest = k - before[word].astype(np.int64)
-        base = word * 8
-        position = np.zeros(len(k), np.int64)
-        open_ = np.arange(len(k))
-        for b in range(8):
-            byte = self.high[np.minimum(base[open_] + b, len(self.high) - 1)] ^ np.uint8(flip)
-            ones = _ONES[byte]
-            here = rest[open_] < ones
-            found = open_[here]
-            position[found] = (base[found] + b) * 8 + _PLACE[byte[here], rest[found]]
-            open_ = open_[~here]
-            if not len(open_):
-                break
-            rest[open_] -= ones[~here]
-        return position
+    def _select(self, k: np.ndarray, before: np.ndarray, flip: np.uint64) -> np.ndarray:
+        """Position of the k-th set (flip 0) or clear (flip all ones) bit."""
+        at = np.searchsorted(before, k, side="right") - 1
+        rest = (k - before[at].astype(np.int64)).astype(np.uint64)
+        word = self.words[np.minimum(at, len(self.words) - 1)] ^ flip
+        # Set bits of each byte, then of each byte and all below it, a byte's lane each.
+        sums = word - ((word >> np.uint64(1)) & _PAIRS)
+        sums = (sums & _FOURS) + ((sums >> np.uint64(2)) & _FOURS)
+        sums = ((sums + (sums >> np.uint64(4))) & _NIBBLES) * _LANES
+        full = ((sums | _TOPS) - (rest + np.uint64(1)) * _LANES) & _TOPS
+        byte = np.uint64(8) - np.bitwise_count(full).astype(np.uint64)
+        shift = np.minimum(byte, np.uint64(7)) << np.uint64(3)
+        rest -= ((sums << np.uint64(8)) >> shift) & np.uint64(255)
+        return at * 64 + shift.astype(np.int64) + _PLACE[(word >> shift) & np.uint64(255), np.minimum(rest, np.uint64(7))]
+
+    def _next_clear(self, position: np.ndarray, k: np.ndarray) -> np.ndarray:
+        """The clear bit after the one at ``position``, which is the (k-1)-th; mostly in the same word."""
+        word, bit = position >> 6, (position & 63).astype(np.uint64)
+        rest = ~self.words[word] & ~((np.uint64(2) << bit) - np.uint64(1))
+        low = np.bitwise_count((rest & (~rest + np.uint64(1))) - np.uint64(1))
+        found = word * 64 + low
+        far = np.flatnonzero(rest == 0)
+        found[far] = self._select(k[far], self.clear, _ALL)
+        return found
 
     def get(self, i: np.ndarray) -> np.ndarray:
         i = np.asarray(i, np.int64)
-        high = self._select(i, self.rank, 0) - i
+        high = self._select(i, self.rank, np.uint64(0)) - i
         return (high.astype(np.uint64) << np.uint64(self.low)) | self._low(i)
 
     def _low(self, i: np.ndarray) -> np.ndarray:
@@ -103,8 +112,9 @@ class EliasFano:
         inside = np.flatnonzero(high < zeros)
         h = high[inside]
         # Elements whose high part is h lie between the (h-1)-th and the h-th clear bit.
-        first = np.where(h > 0, self._select(np.maximum(h - 1, 0), self.clear, 255) - np.maximum(h - 1, 0), 0)
-        last = np.minimum(self._select(h, self.clear, 255) - h, self.n)
+        position = self._select(np.maximum(h - 1, 0), self.clear, _ALL)
+        first = np.where(h > 0, position - np.maximum(h - 1, 0), 0)
+        last = np.minimum(np.where(h > 0, self._next_clear(position, h), position) - h, self.n)
         want = x[inside] & np.uint64((1 << self.low) - 1)
         lo, hi = first.copy(), last.copy()
         open_ = np.flatnonzero(lo < hi)

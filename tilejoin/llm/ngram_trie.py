@@ -25,17 +25,20 @@ below one.  Contexts don't reach over the start of a text.  Texts end with one e
 
 Words are told apart by 64-bit hashes of their bytes.  Levels stay in the shared folder and are
 memory-mapped where it is mounted.  Null text counts as empty (only the end token); an empty training
-set gives N = V = 0, and every token the whole probability of the unknown class, one (score 0).
+set gives N = V = 0, and every token the whole probability of the unknown class, one (score 0).  Rows without an
+id or with a repeated one are scored each by its own text; an empty table gives an empty one.  A column with the name
+of a new one needs ``prefix``, else ``score`` raises.
 """
 
 from __future__ import annotations
 
-import hashlib
 from collections import Counter
 from itertools import chain
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
+import xxhash
 import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -54,22 +57,21 @@ QUERY_ORDER = 3
 STEP = 4096.0
 #: Pairs a shard should hold at most, about.
 SHARD_TOKENS = 4_000_000
+#: Bytes of training text, as the plan estimates them, for one vocabulary bucket.
+BUCKET_BYTES = 4 << 30
 #: A history with more than this share of a shard's tokens is dealt over all shards.
 HOT_SHARE = 0.125
 END = b""
-BLOCK_ROWS = 400
+#: Bytes of texts that are looked up at a time (a single text may have more).
+LOOK_BYTES = 6 << 20
 #: Tokens that a task counts at a time.
-COUNT_TOKENS = 3_000_000
+COUNT_TOKENS = 2_000_000
 #: Counts below are stored as they are, others on a logarithmic scale.
 EXACT = 1 << 15
 
 
-def word_hash(word: bytes) -> int:
-    return int.from_bytes(hashlib.blake2b(word, digest_size=8).digest(), "little")
-
-
 def hashes_of(words: list[bytes]) -> np.ndarray:
-    return np.fromiter(map(word_hash, words), np.uint64, len(words))
+    return np.fromiter(map(xxhash.xxh3_64_intdigest, words), np.uint64, len(words))
 
 
 def bucket_of(hashes: np.ndarray, buckets: int) -> np.ndarray:
@@ -191,6 +193,16 @@ class Vocabulary:
         return np.concatenate([self.base[b] + np.flatnonzero(c > least) for b, c in enumerate(self.counts)] or [np.empty(0, np.int64)]).astype(np.int64)
 
 
+def slices(batch: pa.RecordBatch, column: str):
+    """Slices of a batch with texts of bounded size."""
+    sizes = np.asarray(pc.fill_null(pc.binary_length(batch.column(column)), 0).to_numpy(zero_copy_only=False), np.int64)
+    total, at = np.concatenate([[0], np.cumsum(sizes)]), 0
+    while at < batch.num_rows:
+        to = max(at + 1, int(np.searchsorted(total, total[at] + LOOK_BYTES, side="right")) - 1)
+        yield batch.slice(at, to - at)
+        at = to
+
+
 class Sequences:
     """Ids of texts; distinct words are looked up once a task."""
 
@@ -396,14 +408,20 @@ def opened(meta: dict) -> Trie:
     return _TRIES[meta["path"]]
 
 
+def plan_bytes(df: DataFrame) -> int:
+    """Bytes of a frame by the optimizer's estimate, no job; 0 where it has none."""
+    size = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    return size if size < 1 << 60 else 0
+
+
 def train(docs: DataFrame, text_col: str = "text", mu: float = MU, shard_tokens: int = SHARD_TOKENS, order: int = 2, nu: float = NU) -> dict:
     """Count words and n-grams of two to ``order`` words of all texts and write the model; returns where it is and its totals."""
     if order < 2:
         raise ValueError("the trie starts with pairs")
     spark = docs.sparkSession
     path = scratch(spark, "ngrams")
-    buckets = max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
     docs = docs.select(F.col(text_col).alias("text"))
+    buckets = max(1, int(spark.conf.get("spark.sql.shuffle.partitions")), -(-plan_bytes(docs) // BUCKET_BYTES))
 
     def count_words(batches):
         total: Counter = Counter()
@@ -438,7 +456,7 @@ def train(docs: DataFrame, text_col: str = "text", mu: float = MU, shard_tokens:
         return pa.Table.from_pylist([row], schema=pa.schema([("part", pa.int32())] + [(k, pa.int64()) for k in ("types", "tokens", "ones", "twos")]))
 
     blocks = docs.mapInArrow(count_words, "part int, block binary")
-    rows = blocks.groupBy("part").applyInArrow(merge_words, "part int, types bigint, tokens bigint, ones bigint, twos bigint").collect()  # a row a bucket
+    rows = blocks.repartition(buckets, "part").groupBy("part").applyInArrow(merge_words, "part int, types bigint, tokens bigint, ones bigint, twos bigint").collect()  # a row a bucket
     sizes = [0] * buckets
     for r in rows:
         sizes[r["part"]] = r["types"]
@@ -472,8 +490,8 @@ def train(docs: DataFrame, text_col: str = "text", mu: float = MU, shard_tokens:
 
         total = 0
         for batch in batches:
-            for at in range(0, batch.num_rows, BLOCK_ROWS):
-                ids, _, token_counts = sequences.of(texts(batch.column("text").slice(at, BLOCK_ROWS)))
+            for part in slices(batch, "text"):
+                ids, _, token_counts = sequences.of(texts(part.column("text")))
                 held.append((ids, token_counts))
                 total += len(ids)
                 if total > COUNT_TOKENS:
@@ -504,7 +522,9 @@ def train(docs: DataFrame, text_col: str = "text", mu: float = MU, shard_tokens:
         return pa.Table.from_pylist([{"part": shard, "pairs": len(levels[0][0])}], schema=pa.schema([("part", pa.int32()), ("pairs", pa.int64())]))
 
     if tokens:
-        for r in docs.mapInArrow(count_pairs, "part int, block binary").groupBy("part").applyInArrow(merge_pairs, "part int, pairs bigint").collect():
+        # As many partitions as shards, however many the session has: a task's share doesn't grow with the input.
+        counted = docs.mapInArrow(count_pairs, "part int, block binary").repartition(max(shards, int(spark.conf.get("spark.sql.shuffle.partitions"))), "part")
+        for r in counted.groupBy("part").applyInArrow(merge_pairs, "part int, pairs bigint").collect():
             meta["filled"][r["part"]] = True
     return meta
 
@@ -513,6 +533,8 @@ def score(docs: DataFrame, meta: dict, text_col: str = "text", prefix: str = "")
     """Scores of each text: all columns but the text, and n_tokens, n_known, train_tokens, base_score, score."""
     others = [c for c in docs.columns if c != text_col]
     names = ["n_tokens", "n_known", "train_tokens", "base_score", "score"]
+    if {prefix + n for n in names} & set(others):
+        raise ValueError("a column has the name of a new one; give a prefix")
     kinds = [pa.int64()] * 3 + [pa.float64()] * 2
     schema = T.StructType([docs.schema[c] for c in others] + [T.StructField(prefix + n, T.LongType() if k == pa.int64() else T.DoubleType()) for n, k in zip(names, kinds)])
 
@@ -521,8 +543,7 @@ def score(docs: DataFrame, meta: dict, text_col: str = "text", prefix: str = "")
         sequences = Sequences(trie.vocabulary)
         n, v = meta["tokens"], meta["types"]
         for batch in batches:
-            for at in range(0, batch.num_rows, BLOCK_ROWS):
-                part = batch.slice(at, BLOCK_ROWS)
+            for part in slices(batch, text_col):
                 ids, counts, sizes = sequences.of(texts(part.column(text_col)))
                 starts = np.cumsum(sizes) - sizes
                 known = np.add.reduceat((counts > 0).astype(np.int64), starts)

@@ -12,8 +12,10 @@ that holds checksums stays meaningful.  Ids take two bytes where the vocabulary
 Beside each shard ``*.idx`` has, per record, its byte offset and the ids before it in the shard,
 as two uint64.  Shards follow ascending doc id; ids of a shard never exceed what one task writes.
 
-Every text counts (null as empty).  Rows with equal doc ids are kept, in order of their text's hash;
-null doc ids come first.  Files are moved into place whole, so retried tasks leave no halves.
+Every text counts (null as empty).  Rows with equal doc ids are kept, in order of their text's hash, and rows without an
+id come first, in that order too; ranges are cut on both, so one id of any number of texts spreads over files.
+Files are moved into place whole, so retried tasks leave no halves.  Only id and text are read; names of other
+columns don't matter.  An empty table makes no file and reads back as no row.
 """
 
 from __future__ import annotations
@@ -24,7 +26,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import map_file, put_file, scratch
@@ -37,8 +39,12 @@ BODY = struct.Struct("<qBB")
 CHECK = struct.Struct("<I")
 END_ID = 2
 SHARD_BYTES = 64 << 20
+#: Shards are numbered by partition and part; so many parts a partition may have.
+PARTS = 1_000_000
+#: Partitions whose shards are added up together.
+GROUP = 256
 
-MANIFEST = "shard int, path string, n_records bigint, n_ids bigint, n_bytes bigint"
+MANIFEST = "shard bigint, path string, n_records bigint, n_ids bigint, n_bytes bigint"
 
 
 def masked(data: bytes) -> int:
@@ -83,58 +89,39 @@ class ShardReader:
         return doc_id, ids, before
 
 
-def boundaries(docs: DataFrame, id_col: str, parts: int) -> list[int]:
-    """Doc ids that cut the table into about equal parts; reads the id column only."""
-    if parts < 2:
-        return []
-    cuts = docs.agg(F.percentile_approx(id_col, [i / parts for i in range(1, parts)], 10_000)).first()[0]
-    return sorted(set(cuts or []))
-
-
 def write(docs: DataFrame, vocabulary: str, path: str | None = None, id_col: str = "doc_id", text_col: str = "text", parts: int | None = None, end_id: int = END_ID) -> DataFrame:
     """Encode all texts and write the shards; returns the manifest, a row per shard in doc-id order.
 
-    One exchange moves the texts to their place in the doc-id order; ids are made after it, so only
+    One exchange moves the texts to their range of doc ids; ids are made after it, so only
     text travels.  The sort inside a partition is on the id, which Spark may spill.
     """
     spark = docs.sparkSession
     path = path or scratch(spark, "records")
-    docs = docs.select(F.col(id_col).cast("bigint").alias("doc_id"), F.col(text_col).alias("text"))
+    order = [F.col("doc_id").asc_nulls_first(), F.col("hash").asc_nulls_first()]
+    docs = docs.select(F.col(id_col).cast("bigint").alias("doc_id"), F.col(text_col).alias("text")).withColumn("hash", F.xxhash64("text"))
     parts = parts or int(spark.conf.get("spark.sql.shuffle.partitions"))
-    cuts = boundaries(docs, "doc_id", parts)
-    place = rank_in(F.col("doc_id"), cuts)
-    dealt = docs.withColumn("shard", place.cast("int")).repartitionById(len(cuts) + 1, F.col("shard")).sortWithinPartitions("shard", F.col("doc_id").asc_nulls_first(), F.xxhash64("text"))
+    dealt = docs.repartitionByRange(parts, *order).sortWithinPartitions(*order).select("doc_id", "text", F.spark_partition_id().alias("shard"))
 
     def run(batches):
         bpe, shard, part, out = encoder(vocabulary, None, "bytes"), None, 0, ShardWriter(path)
-        end = np.array([end_id], np.uint16).tobytes()
+        end = np.array([end_id], bpe.kind).tobytes()
         for batch in batches:
             for at, texts in slices(batch, "text"):
                 ids = batch.column("doc_id").slice(at, len(texts)).to_pylist()
-                places = batch.column("shard").slice(at, len(texts)).to_pylist()
-                for doc_id, place_, coded in zip(ids, places, bpe.encode(texts)):
-                    if shard != place_ or out.size >= SHARD_BYTES:
-                        if out.records:
-                            yield manifest([out.close(shard, part)])
-                        part = part + 1 if shard == place_ else 0
-                        shard = place_
-                    out.add(doc_id, np.frombuffer(coded + end, np.uint16))
+                shard = batch.column("shard")[0].as_py()
+                for doc_id, coded in zip(ids, bpe.encode(texts)):
+                    if out.size >= SHARD_BYTES:
+                        yield manifest([out.close(shard, part)])
+                        part += 1
+                    out.add(doc_id, np.frombuffer(coded + end, bpe.kind))
         if out.records:
             yield manifest([out.close(shard, part)])
 
     return dealt.mapInArrow(run, MANIFEST)
 
 
-def rank_in(value, cuts: list[int]):
-    """Number of cuts below a value, by a balanced tree of comparisons."""
-    if not cuts:
-        return F.lit(0)
-    mid = len(cuts) // 2
-    return F.when(F.coalesce(value <= F.lit(cuts[mid]), F.lit(True)), rank_in(value, cuts[:mid])).otherwise(F.lit(mid + 1) + rank_in(value, cuts[mid + 1 :]))
-
-
 def manifest(rows: list[dict]) -> pa.RecordBatch:
-    kinds = pa.schema([("shard", pa.int32()), ("path", pa.string()), ("n_records", pa.int64()), ("n_ids", pa.int64()), ("n_bytes", pa.int64())])
+    kinds = pa.schema([("shard", pa.int64()), ("path", pa.string()), ("n_records", pa.int64()), ("n_ids", pa.int64()), ("n_bytes", pa.int64())])
     return pa.RecordBatch.from_pylist(rows, schema=kinds)
 
 
@@ -156,7 +143,7 @@ class ShardWriter:
         name = f"{self.path}/shard-{shard:06d}-{part:04d}.rec"
         put_file(name, self.frames)
         put_file(f"{name}.idx", [np.array(self.index, np.uint64).tobytes()])
-        row = {"shard": shard * 10_000 + part, "path": name, "n_records": self.records, "n_ids": self.ids, "n_bytes": self.size}
+        row = {"shard": shard * PARTS + part, "path": name, "n_records": self.records, "n_ids": self.ids, "n_bytes": self.size}
         self.reset()
         return row
 
@@ -164,17 +151,21 @@ class ShardWriter:
 def read(manifest_df: DataFrame) -> DataFrame:
     """All records of the shards in a manifest: doc_id, start (ids of all records before), ids and their CRC-32.
 
-    The manifest has a row per shard of up to 64 MB, so its running total is small driver work.
+    Ids before a shard are summed up in two levels: the driver sees one number for each ``GROUP`` partitions.
     """
     spark = manifest_df.sparkSession
-    shards = sorted(manifest_df.select("shard", "path", "n_ids").collect())
-    start, rows = 0, []
-    for s in shards:
-        rows.append((s["path"], start))
-        start += s["n_ids"]
+    grouped = manifest_df.select("shard", "path", "n_ids", F.expr(f"shard div {PARTS * GROUP}").alias("group"))
+    totals = grouped.groupBy("group").agg(F.sum("n_ids").alias("ids"), F.count("*").alias("files"))
+    start, rows, files = 0, [], 0
+    for r in totals.orderBy("group").collect():
+        rows.append((r["group"], start))
+        start, files = start + r["ids"], files + r["files"]
     schema = "doc_id bigint, start bigint, n_tokens bigint, ids_crc32 bigint"
     if not rows:
         return spark.createDataFrame([], schema)
+    inside = Window.partitionBy("group").orderBy("shard").rowsBetween(Window.unboundedPreceding, -1)
+    known = spark.createDataFrame(rows, "group bigint, first bigint")
+    based = grouped.join(F.broadcast(known), "group").select("path", (F.col("first") + F.coalesce(F.sum("n_ids").over(inside), F.lit(0))).alias("base"))
 
     def run(batches) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -186,8 +177,7 @@ def read(manifest_df: DataFrame) -> DataFrame:
                         c.append(v)
                 yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in cols], names=["doc_id", "start", "n_tokens", "ids_crc32"])
 
-    paths = spark.createDataFrame(rows, "path string, base bigint")
-    return paths.repartition(len(rows)).mapInArrow(run, schema)
+    return based.repartition(files).mapInArrow(run, schema)
 
 
 def query(docs: DataFrame, vocabulary: str) -> DataFrame:

@@ -6,9 +6,14 @@ words as the vocabulary file says.  Words in the lexicon get their ids from the
 all others are merged exactly, all at once: in each round every unfinished word applies its
 lowest-ranked merge (the leftmost if several), on flat arrays.
 
-Chunks whose normalization could depend on Unicode tables (anything beyond Latin letters and
-common punctuation), or that may hold special tokens, are handed to the tokenizers library,
-as are whole texts with the separators 0x1C-0x1F, which are white space to Python only.
+Letters, marks, numbers and signs that Unicode has had since version 3.2 go this way, whatever their script; their
+composition and classes can't change any more.  Chunks with younger characters (emoji and the like) or that may hold
+special tokens are handed to the tokenizers library, as are whole texts with the separators 0x1C-0x1F, which are
+white space to Python only.
+
+Ids take two bytes where the vocabulary allows, else four.  Defined results: a null or empty text has no ids;
+repeated rows repeat; an empty table gives an empty one; a column with a new column's name needs ``prefix``, else
+``encode_decode`` raises.
 """
 
 from __future__ import annotations
@@ -17,8 +22,9 @@ import gc
 import hashlib
 import json
 import re
+import unicodedata
 from collections import Counter
-from itertools import chain
+from itertools import chain, groupby
 
 import numpy as np
 import pyarrow as pa
@@ -36,8 +42,22 @@ CACHE = 300_000
 #: Words compiled into the transducer.
 LEXICON_WORDS = 50_000
 NONE = np.int32(2**31 - 1)
-#: Latin characters that NFC leaves alone and that every Unicode version lower-cases alike.
-_PLAIN = re.compile("[\x21-\x7e\xa1-\xac\xae-įı-ňŊ-ž–—‘’“”…]*")
+
+
+def settled_characters() -> list[tuple[int, int]]:
+    """Ranges of visible characters that Unicode 3.2 had with the class that they have now."""
+
+    def settled(code: int) -> bool:
+        c = chr(code)
+        old = unicodedata.ucd_3_2_0.category(c)
+        return old[0] not in "CZ" and old[0] == unicodedata.category(c)[0]
+
+    codes = [c for c in range(0x21, 0xFFF0) if settled(c)]
+    runs = [[c for _, c in g] for _, g in groupby(enumerate(codes), lambda x: x[1] - x[0])]
+    return [(r[0], r[-1]) for r in runs]
+
+
+_PLAIN = re.compile("[" + "".join(f"{re.escape(chr(a))}-{re.escape(chr(b))}" for a, b in settled_characters()) + "]*")
 _SEPARATORS = re.compile("[\x1c-\x1f]")
 
 
@@ -49,41 +69,48 @@ def byte_symbols() -> list[str]:
 
 
 class PairTable:
-    """Rank of a pair of symbols: open addressing, looked up by arrays."""
-
-    BITS = 19
+    """Rank of a pair of symbols: open addressing, looked up by arrays.  Keys have 32 bits where symbols have 16, else 64."""
 
     def __init__(self, left: np.ndarray, right: np.ndarray):
-        self.keys = np.full((1 << self.BITS) + 64, 0xFFFFFFFF, np.uint32)
+        top = int(max(left.max(initial=0), right.max(initial=0)))
+        self.kind, self.half = (np.uint32, 16) if top < 0xFFFF else (np.uint64, 32)
+        self.free = np.iinfo(self.kind).max
+        self.bits = max(19, (4 * len(left)).bit_length())
+        self.keys = np.full((1 << self.bits) + 64, self.free, self.kind)
         self.rank = np.full(len(self.keys), NONE, np.int32)
-        pairs = (left.astype(np.uint32) << np.uint32(16)) | right.astype(np.uint32)
+        pairs = self.pair(left, right)
         for r, (k, h) in enumerate(zip(pairs.tolist(), self.slot(pairs).tolist())):
-            while self.keys[h] not in (0xFFFFFFFF, k):
+            while self.keys[h] not in (self.free, k):
                 h += 1
             if self.keys[h] != k:
                 self.keys[h], self.rank[h] = k, r
 
+    def pair(self, left: np.ndarray, right: np.ndarray) -> np.ndarray:
+        return (left.astype(self.kind) << self.kind(self.half)) | right.astype(self.kind)
+
     def slot(self, pairs: np.ndarray) -> np.ndarray:
-        return ((pairs * np.uint32(2654435761)) >> np.uint32(32 - self.BITS)).astype(np.int64)
+        if self.kind is np.uint32:
+            return ((pairs * np.uint32(2654435761)) >> np.uint32(32 - self.bits)).astype(np.int64)
+        return ((pairs * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(64 - self.bits)).astype(np.int64)
 
     def __call__(self, left: np.ndarray, right: np.ndarray) -> np.ndarray:
-        pairs = (left.astype(np.uint32) << np.uint32(16)) | right.astype(np.uint32)
+        pairs = self.pair(left, right)
         at = self.slot(pairs)
         found = self.keys[at]
         out = np.where(found == pairs, self.rank[at], NONE)
-        left_over = np.flatnonzero((found != pairs) & (found != 0xFFFFFFFF))
+        left_over = np.flatnonzero((found != pairs) & (found != self.free))
         while len(left_over):
             at[left_over] += 1
             found = self.keys[at[left_over]]
             hit = found == pairs[left_over]
             out[left_over[hit]] = self.rank[at[left_over[hit]]]
-            left_over = left_over[~hit & (found != 0xFFFFFFFF)]
+            left_over = left_over[~hit & (found != self.free)]
         return out
 
 
 class WordBpe:
     def __init__(self, path: str, words: lexicon.Lexicon | None = None, view: str = "text"):
-        """view: what is kept of a chunk - "text" (ids and tokens as joined text) or "bytes" (ids as uint16)."""
+        """view: what is kept of a chunk - "text" (ids and tokens as joined text) or "bytes" (ids as ``kind``)."""
         from tokenizers import Tokenizer
 
         with open(path, encoding="utf-8") as f:
@@ -101,6 +128,7 @@ class WordBpe:
         self.product = np.array([vocab[a + b] for a, b in merges], np.int32)
         self.rank = PairTable(np.array([vocab[a] for a, _ in merges]), np.array([vocab[b] for _, b in merges]))
         size = self.library.get_vocab_size(with_added_tokens=True)
+        self.kind = np.dtype("<u2" if size <= 1 << 16 else "<u4")
         self.token = [self.library.id_to_token(i) or "" for i in range(size)]
         self.number = [str(i) for i in range(size)]
         self.words, self.view = words, view
@@ -177,6 +205,9 @@ class WordBpe:
         """Words of a chunk; None if the library has to encode it."""
         if not _PLAIN.fullmatch(chunk) or "<" in chunk and any(s in chunk for s in self.special):
             return None
+        if not chunk.isascii():
+            # The library lowers each character by itself; only this one's small form depends on its place.
+            chunk = unicodedata.normalize("NFC", chunk).replace("\u03a3", "\u03c3")
         low = chunk.lower()
         return [low] if low.isalpha() else self.pieces(low)
 
@@ -203,13 +234,13 @@ class WordBpe:
             self.cache[c] = self.kept(ids)
 
     def kept(self, ids: list[int]):
-        return np.array(ids, np.uint16).tobytes() if self.view == "bytes" else " ".join([self.number[i] for i in ids])
+        return np.array(ids, self.kind).tobytes() if self.view == "bytes" else " ".join([self.number[i] for i in ids])
 
     def spell(self, ids: list[int]) -> str:
         return " ".join([self.token[i] for i in ids])
 
     def encode(self, texts: list[str]) -> list:
-        """By text: ("bytes") ids as little-endian uint16, or (joined ids, joined tokens)."""
+        """By text: ("bytes") ids as little-endian ``kind``, or (joined ids, joined tokens)."""
         gc.disable()  # millions of small objects, none of them in cycles
         try:
             return self.encode_all(texts)
@@ -314,6 +345,8 @@ def encode_decode(docs: DataFrame, path: str, text_col: str = "text", lexicon_ur
     """
     others = [c for c in docs.columns if c != text_col]
     made = [("n_tokens", T.LongType())] + ([("ids_sha256", T.StringType()), ("decoded_sha256", T.StringType())] if digests else [("ids", T.ArrayType(T.IntegerType())), ("decoded", T.StringType())])
+    if {prefix + n for n, _ in made} & set(others):
+        raise ValueError("a column has the name of a new one; give a prefix")
     schema = T.StructType([docs.schema[c] for c in others] + [T.StructField(prefix + n, t) for n, t in made])
 
     def run(batches):
