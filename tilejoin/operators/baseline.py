@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 from ..functions.vectorize import Vectorizer, dense
 from ..shape import PARTIAL_SCHEMA, MatrixMeta
 from ..storage import materialize
-from .blocks import _lists, early, late, merge_partials, partial_batch
+from .blocks import _groups, _lists, _portions, early, late, merge_partials, part_batch
 from .prefix import row_numbers
 
 HINTS = {"merge": "merge", "shuffle_hash": "shuffle_hash", "broadcast": "broadcast", None: None}
@@ -50,29 +50,32 @@ def local_blocks(numbered: DataFrame, meta: MatrixMeta, buffer: str = "row_block
     """
     b_r, b_c, width = meta.shape.b_r, meta.shape.b_c, meta.n_cols
 
-    def parts(blk, lo, rows):
-        m = np.vstack(rows)
-        return [(blk, c // b_c, lo, lo + len(m), 0, min(b_c, width - c), m[:, c : c + b_c].ravel(), None) for c in range(0, width, b_c)]
+    def parts(index, rows):
+        """Row-blocks of consecutive rows, cut by block column."""
+        starts = _groups(index // b_r, index - np.arange(len(index)))
+        first, heights = index[starts[:-1]], np.diff(starts)
+        for at, to in _portions(heights * width):
+            lo, hi = starts[at], starts[to]
+            for c in range(0, width, b_c):
+                yield part_batch(first[at:to] // b_r, heights[at:to], c // b_c, 0, rows[lo:hi, c : c + b_c], first[at:to] % b_r)
 
     def run(batches):
-        at, lo, rows, held = None, 0, [], []
+        index, rows, held = np.empty(0, np.int64), np.empty((0, width)), []
         for batch in batches:
-            index = batch.column("row_idx").to_numpy()
-            vals, v_at = _lists(batch.column("vec"))
-            for k, i in enumerate(index.tolist()):
-                if at != i // b_r or (rows and i != at * b_r + lo + len(rows)):
-                    if rows:
-                        made = parts(at, lo, rows)
-                        if buffer == "partition":
-                            held += made
-                        else:
-                            yield partial_batch(made)
-                    at, lo, rows = i // b_r, i % b_r, []
-                rows.append(vals[v_at[k] : v_at[k + 1]].copy())
-        if rows:
-            held += parts(at, lo, rows)
-        if held:
-            yield partial_batch(held)
+            vals, at = _lists(batch.column("vec"))
+            index = np.concatenate([index, batch.column("row_idx").to_numpy()])
+            rows = np.concatenate([rows, vals[at[0] : at[-1]].reshape(-1, width)]) if len(rows) else vals[at[0] : at[-1]].reshape(-1, width)
+            cut = int(_groups(index // b_r)[-2]) if len(index) else 0  # the last row-block may go on
+            if cut:
+                made = parts(index[:cut], rows[:cut])
+                if buffer == "partition":
+                    held += made
+                else:
+                    yield from made
+                index, rows = index[cut:], rows[cut:].copy()
+        yield from held
+        if len(index):
+            yield from parts(index, rows)
 
     return numbered.select("row_idx", "vec").mapInArrow(run, PARTIAL_SCHEMA)
 

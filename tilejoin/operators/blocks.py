@@ -21,8 +21,8 @@ from .prefix import partitions_of
 
 #: Share of nonzeros up to which the automatic layout stores a block as CSR.
 SPARSE_SHARE = 1 / 3
-#: Bytes of one row-block's buffer in a task; wider matrices are built a stripe of columns at a time.
-STRIPE_BYTES = 256 << 20
+#: Cells that a task fills at a time; a single block (late) or row-block (early) may have more.
+FILL_CELLS = 1 << 21
 
 
 # -- fragments ------------------------------------------------------------------------
@@ -123,6 +123,24 @@ class BlockWriter:
         self.clear()
         return out
 
+    def add_all(self, r: np.ndarray, c: np.ndarray, heights: np.ndarray, buffer: np.ndarray):
+        """Blocks that lie one below the other in a buffer as wide as a full block; yields finished batches."""
+        b_c, dense = self.meta.shape.b_c, self.meta.layout == "dense"
+        widths = np.minimum(b_c, self.meta.n_cols - c * b_c)
+        if dense and len(r):
+            if len(self):
+                yield self.batch()
+            for w in np.unique(widths).tolist():
+                mine = widths == w
+                cells = buffer if mine.all() else buffer[np.repeat(mine, heights)]
+                yield dense_blocks(r[mine], c[mine], heights[mine], widths[mine], np.ascontiguousarray(cells[:, :w]))
+            return
+        at = np.concatenate([[0], np.cumsum(heights)]).tolist()
+        for k, (i, j, w) in enumerate(zip(r.tolist(), c.tolist(), widths.tolist())):
+            self.add(i, j, buffer[at[k] : at[k + 1], :w])
+            if self.full():
+                yield self.batch()
+
     def full(self) -> bool:
         return self.cells >= self.LIMIT
 
@@ -130,28 +148,112 @@ class BlockWriter:
         return len(self.cols[0])
 
 
+def dense_blocks(r: np.ndarray, c: np.ndarray, heights: np.ndarray, widths: np.ndarray, buffer: np.ndarray) -> pa.RecordBatch:
+    """Blocks straight from the buffer that holds their cells in order."""
+    n, ends = len(r), np.cumsum(heights * widths)
+    vals = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], ends]), pa.int32()), pa.array(buffer.ravel()))
+    none = pa.nulls(n, pa.list_(pa.int32()))
+    parts = [pa.array(r, pa.int64()), pa.array(c, pa.int64()), pa.array(heights, pa.int32()), pa.array(widths, pa.int32()), pa.array(["dense"] * n), vals, none, none]
+    return pa.RecordBatch.from_arrays(parts, names=["blk_row", "blk_col", "n_rows", "n_cols", "layout", "vals", "row_ptr", "col_ind"])
+
+
+def _spread(rows: np.ndarray, reps: np.ndarray, stride: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Target rows of splits with repeats, and the split that each is a copy of."""
+    if (reps == 1).all():
+        return rows, np.arange(len(rows))
+    src = np.repeat(np.arange(len(rows)), reps)
+    nth = np.arange(len(src)) - np.repeat(np.cumsum(reps) - reps, reps)
+    return rows[src] + nth * stride[src], src
+
+
+def _place_dense(buffer: np.ndarray, rows, reps, stride, col, vals, lo, hi) -> None:
+    """Writes slices ``vals[lo:hi]`` to their rows from column ``col`` on: one assignment for each place and length."""
+    kind = col.astype(np.int64) * (buffer.shape[1] + 1) + (hi - lo)
+    for code in np.unique(kind).tolist():
+        k, n = divmod(code, buffer.shape[1] + 1)
+        mine = np.flatnonzero(kind == code)
+        if not n:
+            continue
+        first = lo[mine]
+        if first[-1] - first[0] == n * (len(mine) - 1) and (np.diff(first) == n).all():
+            v = vals[first[0] : first[0] + n * len(mine)].reshape(-1, n)
+        else:
+            v = vals[first[:, None] + np.arange(n)]
+        at, src = _spread(rows[mine], reps[mine], stride[mine])
+        buffer[at, k : k + n] = v if len(at) == len(mine) else v[src]
+
+
+def _place_sparse(buffer: np.ndarray, rows, reps, stride, idx, i_lo, vals, lo, hi) -> None:
+    """Writes single cells: columns ``idx`` from ``i_lo`` on, values ``vals[lo:hi]``."""
+    at, src = _spread(rows, reps, stride)
+    size = (hi - lo)[src]
+    nth = np.arange(int(size.sum())) - np.repeat(np.cumsum(size) - size, size)
+    buffer[np.repeat(at, size), idx[np.repeat(i_lo[src], size) + nth]] = vals[np.repeat(lo[src], size) + nth]
+
+
+def _groups(*keys: np.ndarray) -> np.ndarray:
+    """Where runs of equal keys begin, and the length."""
+    n = len(keys[0])
+    new = np.zeros(max(0, n - 1), bool)
+    for k in keys:
+        new |= k[1:] != k[:-1]
+    return np.concatenate([[0], np.flatnonzero(new) + 1, [n]]) if n else np.array([0])
+
+
+def _portions(cells: np.ndarray, limit: int = FILL_CELLS) -> list[tuple[int, int]]:
+    """Consecutive items in portions of at most ``limit`` cells; at least one item each."""
+    total, at, out = np.concatenate([[0], np.cumsum(cells)]), 0, []
+    while at < len(cells):
+        to = max(at + 1, int(np.searchsorted(total, total[at] + limit, side="right")) - 1)
+        out.append((at, to))
+        at = to
+    return out
+
+
 def _assembler(meta: MatrixMeta):
+    b_r, b_c = meta.shape.b_r, meta.shape.b_c
+
     def run(batches):
-        out, at, m = BlockWriter(meta), None, None
+        out, open_ = BlockWriter(meta), None
         for batch in batches:
+            if not batch.num_rows:
+                continue
             r, c, off, reps, stride, col = (batch.column(n).to_numpy() for n in ("blk_row", "blk_col", "row_off", "reps", "stride", "col_off"))
             vals, v_at = _lists(batch.column("vals"))
             idx, i_at = _lists(batch.column("idx"))
             sparse = batch.column("idx").is_valid().to_numpy(zero_copy_only=False)
-            rows = zip(r.tolist(), c.tolist(), off.tolist(), reps.tolist(), stride.tolist(), col.tolist(), v_at[:-1].tolist(), v_at[1:].tolist(), sparse.tolist(), i_at[:-1].tolist(), i_at[1:].tolist())
-            for br, bc, o, n, s, k, a, b, sp, ia, ib in rows:
-                if at != (br, bc):
-                    if m is not None:
-                        out.add(*at, m)
-                        if out.full():
-                            yield out.batch()
-                    at, m = (br, bc), np.zeros(_extent(meta, br, bc))
-                if sp:
-                    m[o : o + (n - 1) * s + 1 : s, idx[ia:ib]] = vals[a:b]
-                else:
-                    m[o : o + (n - 1) * s + 1 : s, k : k + b - a] = vals[a:b]
-        if m is not None:
-            out.add(*at, m)
+            starts = _groups(r, c)
+            br, bc = r[starts[:-1]], c[starts[:-1]]
+            heights = np.minimum(b_r, meta.n_rows - br * b_r)
+            width = min(b_c, meta.n_cols)
+            for at, to in _portions(heights * width):
+                top = np.cumsum(heights[at:to]) - heights[at:to]
+                buffer = np.zeros((int(heights[at:to].sum()), width))
+                if open_ is not None:
+                    if (open_[0], open_[1]) == (br[at], bc[at]):
+                        buffer[: heights[at]] = open_[2]
+                    else:
+                        yield from out.add_all(np.array([open_[0]]), np.array([open_[1]]), np.array([len(open_[2])]), open_[2])
+                    open_ = None
+                lo, hi = starts[at], starts[to]
+                rows = off[lo:hi] + np.repeat(top, np.diff(starts[at : to + 1]))
+                for cells, kind in ((~sparse, "dense"), (sparse, "sparse")):
+                    mine = np.flatnonzero(cells[lo:hi])
+                    if not len(mine):
+                        continue
+                    k = lo + mine
+                    if kind == "dense":
+                        _place_dense(buffer, rows[mine], reps[k], stride[k], col[k], vals, v_at[k], v_at[k + 1])
+                    else:
+                        _place_sparse(buffer, rows[mine], reps[k], stride[k], idx, i_at[k], vals, v_at[k], v_at[k + 1])
+                # The last block may go on in the next batch.
+                done = to - at - 1 if to == len(br) else to - at
+                cut = int(heights[at : at + done].sum())
+                yield from out.add_all(br[at : at + done], bc[at : at + done], heights[at : at + done], buffer[:cut])
+                if to == len(br):
+                    open_ = (br[to - 1], bc[to - 1], buffer[cut:])
+        if open_ is not None:
+            yield from out.add_all(np.array([open_[0]]), np.array([open_[1]]), np.array([len(open_[2])]), open_[2])
         if len(out):
             yield out.batch()
 
@@ -170,55 +272,98 @@ def early_exchange(fragments: DataFrame, meta: MatrixMeta, parts: int | None = N
 
 
 def early_build(dealt: DataFrame, meta: MatrixMeta, side: int, columns: str = "all") -> DataFrame:
-    """Partial blocks of one input, streaming over a sorted partition with one row-block in memory.
+    """Blocks of one input, streaming over a partition that is sorted by row-block.
 
-    ``columns``: all, or inner (block columns that this input fills alone) or border (those it shares).
+    ``columns``: all or border (parts of blocks: every block column of the input, or those that it shares), or inner
+    (whole blocks: the block columns that this input fills alone).  A task holds the rows of one row-block as they
+    come; of sparse rows never more than one block is written out at a time.
     """
     b_r, b_c = meta.shape.b_r, meta.shape.b_c
     offset, width = meta.offsets()[side], meta.widths[side]
     shared = set(shared_columns(meta))
     wanted = [c for c in range(offset // b_c, (offset + width - 1) // b_c + 1) if width and (columns == "all" or (c in shared) == (columns == "border"))]
+    schema = BLOCK_SCHEMA if columns == "inner" else PARTIAL_SCHEMA
 
-    def run(batches):
-        at, m = None, None
+    def whole(batches):
+        """Row-blocks never straddle what this yields: (blk_row, row_off, reps, stride, values)."""
+        held, at = [], None
         for batch in batches:
+            if not batch.num_rows:
+                continue
+            blk = batch.column("blk_row").to_numpy()
+            cut = int(_groups(blk)[-2])
+            if cut or (held and blk[0] != at):
+                yield joined(held + [batch.slice(0, cut)])
+                held = []
+            held, at = held + [batch.slice(cut)], blk[cut]
+        if held:
+            yield joined(held)
+
+    def joined(parts):
+        parts = [p for p in parts if p.num_rows]
+        return parts[0] if len(parts) == 1 else pa.Table.from_batches(parts).combine_chunks().to_batches()[0]
+
+    def run(batches):
+        out = BlockWriter(meta)
+        for batch in whole(batches):
             blk, off, reps, stride = (batch.column(n).to_numpy() for n in ("blk_row", "row_off", "reps", "stride"))
             vec = batch.column("vec")
-            sparse = pa.types.is_struct(vec.type)
-            if sparse:
-                idx, i_at = _lists(vec.field("idx"))
-                vals, _ = _lists(vec.field("val"))
+            if pa.types.is_struct(vec.type):
+                idx, val = vec.flatten()
+                idx, i_at = _lists(idx)
+                vals, v_at = _lists(val)
             else:
-                vals, i_at = _lists(vec)
-            for k, (br, o, n, s) in enumerate(zip(blk.tolist(), off.tolist(), reps.tolist(), stride.tolist())):
-                if at != br:
-                    if m is not None:
-                        yield stripe(at, m)
-                    at, m = br, np.zeros((min(b_r, meta.n_rows - br * b_r), width))
-                a, b = i_at[k], i_at[k + 1]
-                if sparse:
-                    m[o : o + (n - 1) * s + 1 : s, idx[a:b]] = vals[a:b]
+                idx = None
+                vals, v_at = _lists(vec)
+            starts = _groups(blk)
+            br = blk[starts[:-1]]
+            heights = np.minimum(b_r, meta.n_rows - br * b_r)
+            for at, to in _portions(heights * (b_c if idx is not None else width)):
+                lo, hi = starts[at], starts[to]
+                top = np.cumsum(heights[at:to]) - heights[at:to]
+                rows = off[lo:hi] + np.repeat(top, np.diff(starts[at : to + 1]))
+                place, k = (br[at:to], heights[at:to]), np.arange(lo, hi)
+                if idx is None:
+                    full = np.zeros((int(heights[at:to].sum()), width))
+                    _place_dense(full, rows, reps[k], stride[k], np.zeros(len(k), np.int64), vals, v_at[k], v_at[k + 1])
+                    parts = ((c, full[:, max(c * b_c - offset, 0) : (c + 1) * b_c - offset]) for c in wanted)
                 else:
-                    m[o : o + (n - 1) * s + 1 : s] = vals[a:b]
-        if m is not None:
-            yield stripe(at, m)
+                    parts = sparse_parts(int(heights[at:to].sum()), rows, reps[k], stride[k], idx, i_at[k], vals, v_at[k], v_at[k + 1])
+                for c, part in parts:
+                    if columns == "inner":
+                        yield from out.add_all(place[0], np.full(to - at, c), place[1], np.ascontiguousarray(part))
+                    else:
+                        yield part_batch(*place, c, max(offset - c * b_c, 0), part)
+        if len(out):
+            yield out.batch()
 
-    def stripe(br, m):
-        rows = []
+    def sparse_parts(height, rows, reps, stride, idx, i_lo, vals, lo, hi):
+        at, src = _spread(rows, reps, stride)
+        size = (hi - lo)[src]
+        nth = np.arange(int(size.sum())) - np.repeat(np.cumsum(size) - size, size)
+        row, col, v = np.repeat(at, size), idx[np.repeat(i_lo[src], size) + nth] + offset, vals[np.repeat(lo[src], size) + nth]
+        by = np.argsort(col // b_c, kind="stable")
+        row, col, v = row[by], col[by], v[by]
         for c in wanted:
-            lo, hi = max(c * b_c, offset), min((c + 1) * b_c, offset + width)
-            rows.append((br, c, 0, m.shape[0], lo - c * b_c, hi - c * b_c, m[:, lo - offset : hi - offset].ravel(), None))
-        return partial_batch(rows)
+            a, b = np.searchsorted(col // b_c, [c, c + 1])
+            left, right = max(c * b_c, offset), min((c + 1) * b_c, offset + width)
+            part = np.zeros((height, right - left))
+            part[row[a:b], col[a:b] - left] = v[a:b]
+            yield c, part
 
     if not wanted:
-        return dealt.sparkSession.createDataFrame([], PARTIAL_SCHEMA)
-    return dealt.select("blk_row", "row_off", "reps", "stride", "vec").mapInArrow(run, PARTIAL_SCHEMA)
+        return dealt.sparkSession.createDataFrame([], schema)
+    return dealt.select("blk_row", "row_off", "reps", "stride", "vec").mapInArrow(run, schema)
 
 
-def partial_batch(rows: list[tuple]) -> pa.RecordBatch:
-    kinds = (pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.int32(), pa.list_(pa.float64()), pa.list_(pa.int32()))
-    names = ["blk_row", "blk_col", "r_lo", "r_hi", "c_lo", "c_hi", "vals", "idx"]
-    return pa.RecordBatch.from_arrays([pa.array(list(c), k) for c, k in zip(zip(*rows) if rows else [[]] * 8, kinds)], names=names)
+def part_batch(blk: np.ndarray, heights: np.ndarray, c: int, c_lo: int, part: np.ndarray, r_lo: np.ndarray | None = None) -> pa.RecordBatch:
+    """Parts of blocks of one block column, one below the other in ``part``."""
+    n, width = len(blk), part.shape[1]
+    r_lo = np.zeros(n, np.int64) if r_lo is None else r_lo
+    vals = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(heights * width)]), pa.int32()), pa.array(np.ascontiguousarray(part).ravel()))
+    ints = lambda x, k=pa.int32(): pa.array(x, k)
+    parts = [ints(blk, pa.int64()), ints(np.full(n, c), pa.int64()), ints(r_lo), ints(r_lo + heights), ints(np.full(n, c_lo)), ints(np.full(n, c_lo + width)), vals, pa.nulls(n, pa.list_(pa.int32()))]
+    return pa.RecordBatch.from_arrays(parts, names=["blk_row", "blk_col", "r_lo", "r_hi", "c_lo", "c_hi", "vals", "idx"])
 
 
 def shared_columns(meta: MatrixMeta) -> list[int]:
@@ -237,11 +382,6 @@ def merge_partials(partials: DataFrame, meta: MatrixMeta) -> DataFrame:
     return dealt.mapInArrow(_merger(meta), BLOCK_SCHEMA)
 
 
-def complete(partials: DataFrame, meta: MatrixMeta) -> DataFrame:
-    """Partial blocks that are whole already, as blocks: no exchange."""
-    return partials.mapInArrow(_merger(meta), BLOCK_SCHEMA)
-
-
 def _merger(meta: MatrixMeta):
     def run(batches):
         out, at, m = BlockWriter(meta), None, None
@@ -271,7 +411,7 @@ def early(fragments: list[DataFrame], meta: MatrixMeta, merge: str = "border", p
     if merge == "all":
         return merge_partials(reduce(DataFrame.unionByName, [early_build(d, meta, i) for i, d in enumerate(dealt)]), meta)
     inner = [early_build(d, meta, i, "inner") for i, d in enumerate(dealt)]
-    out = complete(reduce(DataFrame.unionByName, inner), meta)
+    out = reduce(DataFrame.unionByName, inner)
     if shared_columns(meta):
         border = [early_build(d, meta, i, "border") for i, d in enumerate(dealt)]
         out = out.unionByName(merge_partials(reduce(DataFrame.unionByName, border), meta))
