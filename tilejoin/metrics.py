@@ -2,9 +2,7 @@
 
 from __future__ import annotations
 
-import json
 import time
-import urllib.request
 from collections.abc import Callable
 from statistics import median
 
@@ -55,17 +53,24 @@ def phases(join, runs: int = 1) -> dict[str, float]:
 
 
 def shuffle(spark, action: Callable[[], None]) -> dict[str, int]:
-    """Bytes and records that an action writes to shuffles, from the REST interface (needs spark.ui.enabled)."""
-    url = f"{spark.sparkContext.uiWebUrl}/api/v1/applications/{spark.sparkContext.applicationId}/stages"
-
-    def read() -> dict[int, tuple[int, int]]:
-        with urllib.request.urlopen(url) as r:
-            return {s["stageId"]: (s["shuffleWriteBytes"], s["shuffleWriteRecords"]) for s in json.load(r)}
-
-    before = read()
+    """Bytes and records that an action writes to shuffles, from the driver's own record of stages."""
+    sc = spark.sparkContext
+    listed = sc._jsc.sc().statusStore()
+    none = sc._gateway.new_array(sc._jvm.double, 0)
+
+    def read(known: int) -> tuple[int, int, int]:
+        sc._jsc.sc().listenerBus().waitUntilEmpty()
+        stages, top, size, records = listed.stageList(None, False, False, none, None), known, 0, 0
+        for i in range(stages.size()):
+            s = stages.apply(i)
+            if s.stageId() > known:
+                top, size, records = max(top, s.stageId()), size + s.shuffleWriteBytes(), records + s.shuffleWriteRecords()
+        return top, size, records
+
+    before = read(-1)[0]
     action()
-    new = [v for k, v in read().items() if k not in before]
-    return {"bytes": sum(b for b, _ in new), "records": sum(n for _, n in new)}
+    _, size, records = read(before)
+    return {"bytes": size, "records": records}
 
 
 def skew_ratio(df: DataFrame) -> float:

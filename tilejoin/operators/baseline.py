@@ -1,7 +1,8 @@
 """The join-then-block plan and its ablations.
 
-The joined rows are made in full, vectorized row by row, numbered, built into blocks inside each
-partition, and blocks cut by partition borders are merged.
+The joined rows are made in full, numbered, vectorized row by row, built into blocks inside each
+partition, and blocks cut by partition borders are merged.  The published numbering counts the rows of each partition
+and adds offsets; for comparing blocks there is also the row order of the other strategies, which sorts the rows.
 """
 
 from __future__ import annotations
@@ -42,11 +43,11 @@ def zip_index(rows: DataFrame) -> tuple[DataFrame, int]:
     return out.drop("p", "at", "__id"), at
 
 
-def local_blocks(numbered: DataFrame, meta: MatrixMeta, buffer: str = "row_block") -> DataFrame:
+def local_blocks(numbered: DataFrame, meta: MatrixMeta, buffer: str = "row_block", buffer_bytes: int | None = None) -> DataFrame:
     """Partial blocks of each partition; rows (row_idx, vec) come in ascending order within a partition.
 
     ``row_block`` keeps one row-block in memory; ``partition`` buffers all blocks of the partition first, as the
-    plan that is compared with does, and so shares its appetite for memory.
+    plan that is compared with does, and so shares its appetite for memory; beyond ``buffer_bytes`` it gives up.
     """
     b_r, b_c, width = meta.shape.b_r, meta.shape.b_c, meta.n_cols
 
@@ -70,6 +71,8 @@ def local_blocks(numbered: DataFrame, meta: MatrixMeta, buffer: str = "row_block
                 made = parts(index[:cut], rows[:cut])
                 if buffer == "partition":
                     held += made
+                    if buffer_bytes is not None and sum(x.nbytes for x in held) > buffer_bytes:
+                        raise MemoryError(f"the blocks of one partition take more than {buffer_bytes} bytes")
                 else:
                     yield from made
                 index, rows = index[cut:], rows[cut:].copy()
@@ -80,26 +83,30 @@ def local_blocks(numbered: DataFrame, meta: MatrixMeta, buffer: str = "row_block
     return numbered.select("row_idx", "vec").mapInArrow(run, PARTIAL_SCHEMA)
 
 
-def joined_vectors(left: DataFrame, right: DataFrame, l_vec: Vectorizer, r_vec: Vectorizer, hint: str | None = None) -> DataFrame:
-    """One concatenated vector for each joined row: both functions run once a joined row."""
-    rows = join(left, right, hint)
-    parts = [rows.select("key", "l_tid", "r_tid", "r", "l.*"), None]
-    named = parts[0].withColumn("__l", dense(l_vec.build(parts[0]), l_vec.width, l_vec.layout)).select("key", "l_tid", "r_tid", "__l", "r.*")
-    return named.withColumn("vec", F.concat("__l", dense(r_vec.build(named), r_vec.width, r_vec.layout))).select("key", "l_tid", "r_tid", "vec")
+def vectors_of(rows: DataFrame, l_vec: Vectorizer, r_vec: Vectorizer) -> DataFrame:
+    """(row_idx, vec): one concatenated vector for each joined row; both functions run once a joined row."""
+    one = rows.select("row_idx", "r", "l.*")
+    named = one.withColumn("__l", dense(l_vec.build(one), l_vec.width, l_vec.layout)).select("row_idx", "__l", "r.*")
+    return named.select("row_idx", F.concat("__l", dense(r_vec.build(named), r_vec.width, r_vec.layout)).alias("vec"))
 
 
 def number(rows: DataFrame, order: str) -> tuple[DataFrame, int]:
     """``canonical``: by (key, left tid, right tid), which all strategies share.  ``physical``: as they come."""
     if order == "physical":
         return zip_index(rows)
-    numbered, n = row_numbers(rows, ["key", "l_tid", "r_tid"])
-    return numbered.sortWithinPartitions("row_idx"), n
+    return row_numbers(rows, ["key", "l_tid", "r_tid"])
 
 
-def join_then_block(left, right, l_vec: Vectorizer, r_vec: Vectorizer, meta_of, order: str = "canonical", hint: str | None = None, buffer: str = "row_block") -> tuple[DataFrame, MatrixMeta]:
-    numbered, n = number(joined_vectors(left, right, l_vec, r_vec, hint), order)
+def numbered_vectors(left, right, l_vec: Vectorizer, r_vec: Vectorizer, hint: str | None, order: str) -> tuple[DataFrame, int]:
+    numbered, n = number(join(left, right, hint), order)
+    vectors = vectors_of(numbered, l_vec, r_vec)
+    return (vectors if order == "physical" else vectors.sortWithinPartitions("row_idx")), n
+
+
+def join_then_block(left, right, l_vec: Vectorizer, r_vec: Vectorizer, meta_of, order: str = "canonical", hint: str | None = None, buffer: str = "row_block", buffer_bytes: int | None = None) -> tuple[DataFrame, MatrixMeta]:
+    numbered, n = numbered_vectors(left, right, l_vec, r_vec, hint, order)
     meta = meta_of(n)
-    return merge_partials(local_blocks(numbered, meta, buffer), meta), meta
+    return merge_partials(local_blocks(numbered, meta, buffer, buffer_bytes), meta), meta
 
 
 def _single_runs(numbered: DataFrame) -> DataFrame:
@@ -114,7 +121,7 @@ def join_then_late(left, right, l_vec, r_vec, meta_of, hint: str | None = None)
     """The late split applied to joined rows: as many bytes as the baseline, many more tuples."""
     from .blocks import fragment
 
-    numbered, n = number(joined_vectors(left, right, l_vec, r_vec, hint), "canonical")
+    numbered, n = numbered_vectors(left, right, l_vec, r_vec, hint, "canonical")
     meta = meta_of(n)
     return late([fragment(_single_runs(numbered), meta.shape.b_r)], _one_input(meta), ["dense"]), meta
 
@@ -123,6 +130,6 @@ def join_then_early(left, right, l_vec, r_vec, meta_of, hint: str | None = None)
     """The block-aligned partitioner applied to joined rows: one exchange more than the baseline."""
     from .blocks import fragment
 
-    numbered, n = number(joined_vectors(left, right, l_vec, r_vec, hint), "canonical")
+    numbered, n = numbered_vectors(left, right, l_vec, r_vec, hint, "canonical")
     meta = meta_of(n)
     return early([fragment(_single_runs(numbered), meta.shape.b_r)], _one_input(meta)), meta

@@ -31,8 +31,19 @@ def fragment(runs: DataFrame, b_r: int) -> DataFrame:
 
     Runs are arithmetic progressions of matrix rows.  With a stride below the block height each row-block between
     the first and the last is touched; with a larger one each repeat has a row-block of its own.  So
-    nothing is exploded that isn't emitted.
+    nothing is exploded that isn't emitted.  Scattered runs are cut the same way; their fragments keep ``offs``, rows from
+    ``row_off`` on.
     """
+    if "offs" in runs.columns:
+        plain = fragment(runs.filter("offs is null").drop("offs"), b_r)
+        lists = runs.filter("offs is not null")
+        row = lambda o: F.call_function("div", F.col("base") + o, F.lit(b_r).cast("bigint"))
+        cut = lists.withColumn("blk_row", F.explode(F.array_distinct(F.transform("offs", row))))
+        cut = cut.withColumn("offs", F.filter("offs", lambda o: row(o) == F.col("blk_row")))
+        first = F.col("offs")[0]
+        cut = cut.withColumn("row_off", (F.col("base") + first - F.col("blk_row") * b_r).cast("int")).withColumn("reps", F.size("offs")).withColumn("stride", F.lit(1))
+        cut = cut.withColumn("offs", F.transform("offs", lambda o: o - F.col("offs")[0])).drop("base", "count")
+        return plain.withColumn("offs", F.lit(None).cast("array<int>")).unionByName(cut)
     last = F.col("base") + (F.col("count") - 1) * F.col("stride")
     dense = F.sequence(div("base", b_r), div(last, b_r))
     wide = F.transform(F.sequence(F.lit(0).cast("bigint"), F.col("count") - 1), lambda q: F.call_function("div", F.col("base") + q * F.col("stride"), F.lit(b_r).cast("bigint")))
@@ -50,7 +61,7 @@ def late_split(fragments: DataFrame, meta: MatrixMeta, side: int, layout: str =
     """Row-splits: the slice of a fragment that fits one block column, with its place there."""
     b_c, offset, width = meta.shape.b_c, meta.offsets()[side], meta.widths[side]
     if not width:
-        return fragments.limit(0).selectExpr("blk_row", "0L blk_col", "row_off", "reps", "stride", "0 col_off", "array(0D) vals", "array(0) idx")
+        return fragments.limit(0).selectExpr("blk_row", "0L blk_col", *_place(fragments), "0 col_off", "array(0D) vals", "array(0) idx")
     cut = fragments.withColumn("blk_col", F.explode(F.sequence(F.lit(offset // b_c).cast("bigint"), F.lit((offset + width - 1) // b_c).cast("bigint"))))
     lo = F.greatest(F.col("blk_col") * b_c, F.lit(offset).cast("bigint"))
     hi = F.least((F.col("blk_col") + 1) * b_c, F.lit(offset + width).cast("bigint"))
@@ -60,15 +71,21 @@ def late_split(fragments: DataFrame, meta: MatrixMeta, side: int, layout: str =
         vals, idx = F.transform(part, lambda x: x["v"]), F.transform(part, lambda x: (x["i"] + offset - F.col("blk_col") * b_c).cast("int"))
     else:
         vals, idx = F.slice("vec", (lo - offset + 1).cast("int"), (hi - lo).cast("int")), F.lit(None).cast("array<int>")
-    return cut.select("blk_row", "blk_col", "row_off", "reps", "stride", col_off.alias("col_off"), vals.alias("vals"), idx.alias("idx"))
+    return cut.select("blk_row", "blk_col", *_place(cut), col_off.alias("col_off"), vals.alias("vals"), idx.alias("idx"))
 
 
-def late_assemble(splits: DataFrame, meta: MatrixMeta) -> DataFrame:
+def _place(df: DataFrame) -> list[str]:
+    """Columns that say which rows of a row-block a fragment fills."""
+    return ["row_off", "reps", "stride"] + (["offs"] if "offs" in df.columns else [])
+
+
+def late_assemble(splits: DataFrame, meta: MatrixMeta, order: tuple[str, ...] = ()) -> DataFrame:
     """One exchange on the block's coordinates, then blocks written in one pass over sorted splits.
 
-    A block never gets more splits than its rows from each input, so no partition depends on a hot key.
+    A block never gets more splits than its rows from each input, so no partition depends on a hot key.  Where splits
+    overlap, single cells go over whole slices, and of single cells the last in ``order`` stays.
     """
-    dealt = splits.repartition(partitions_of(splits), "blk_row", "blk_col").sortWithinPartitions("blk_row", "blk_col")
+    dealt = splits.repartition(partitions_of(splits), "blk_row", "blk_col").sortWithinPartitions("blk_row", "blk_col", *order)
     kernel = _assembler(meta)
     return dealt.mapInArrow(kernel, BLOCK_SCHEMA)
 
@@ -76,8 +93,8 @@ def late_assemble(splits: DataFrame, meta: MatrixMeta) -> DataFrame:
 def pack_splits(splits: DataFrame, parts: int) -> DataFrame:
     """Splits of one row-block and target partition as one record: fewer records, the same bytes."""
     target = F.pmod(F.xxhash64("blk_row", "blk_col"), F.lit(parts)).cast("int")
-    packed = splits.withColumn("target", target).groupBy("blk_row", "row_off", "reps", "stride", "target").agg(F.collect_list(F.struct("blk_col", "col_off", "vals", "idx")).alias("cuts"))
-    return packed.select("blk_row", "row_off", "reps", "stride", F.inline("cuts")).select("blk_row", "blk_col", "row_off", "reps", "stride", "col_off", "vals", "idx")
+    packed = splits.withColumn("target", target).groupBy("blk_row", *_place(splits), "target").agg(F.collect_list(F.struct("blk_col", "col_off", "vals", "idx")).alias("cuts"))
+    return packed.select("blk_row", *_place(splits), F.inline("cuts")).select("blk_row", "blk_col", *_place(splits), "col_off", "vals", "idx")
 
 
 def _lists(column) -> tuple[np.ndarray, np.ndarray]:
@@ -157,38 +174,55 @@ def dense_blocks(r: np.ndarray, c: np.ndarray, heights: np.ndarray, widths: np.n
     return pa.RecordBatch.from_arrays(parts, names=["blk_row", "blk_col", "n_rows", "n_cols", "layout", "vals", "row_ptr", "col_ind"])
 
 
-def _spread(rows: np.ndarray, reps: np.ndarray, stride: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Target rows of splits with repeats, and the split that each is a copy of."""
-    if (reps == 1).all():
-        return rows, np.arange(len(rows))
-    src = np.repeat(np.arange(len(rows)), reps)
-    nth = np.arange(len(src)) - np.repeat(np.cumsum(reps) - reps, reps)
-    return rows[src] + nth * stride[src], src
-
-
-def _place_dense(buffer: np.ndarray, rows, reps, stride, col, vals, lo, hi) -> None:
-    """Writes slices ``vals[lo:hi]`` to their rows from column ``col`` on: one assignment for each place and length."""
-    kind = col.astype(np.int64) * (buffer.shape[1] + 1) + (hi - lo)
+class _Rows:
+    """The rows that splits of a batch fill: an arithmetic progression or a list from ``row_off`` on."""
+
+    def __init__(self, batch: pa.RecordBatch):
+        self.off, self.reps, self.stride = (batch.column(n).to_numpy() for n in ("row_off", "reps", "stride"))
+        self.listed = None
+        if "offs" in batch.schema.names:
+            column = batch.column("offs")
+            self.listed = column.is_valid().to_numpy(zero_copy_only=False)
+            self.offs, self.offs_at = _lists(column)
+
+    def spread(self, k: np.ndarray, top: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Target rows of the splits ``k``, which begin at row ``top`` of a buffer, and the split each is a copy of."""
+        reps, start = self.reps[k], self.off[k] + top
+        if (reps == 1).all():
+            return start, np.arange(len(k))
+        src = np.repeat(np.arange(len(k)), reps)
+        nth = np.arange(len(src)) - np.repeat(np.cumsum(reps) - reps, reps)
+        step = nth * self.stride[k][src]
+        if self.listed is not None:
+            mine = self.listed[k][src]
+            step[mine] = self.offs[self.offs_at[k][src[mine]] + nth[mine]]
+        return start[src] + step, src
+
+
+def _place_dense(buffer: np.ndarray, rows: _Rows, k: np.ndarray, top: np.ndarray, col, vals, v_at) -> None:
+    """Writes the values of the splits ``k`` to their rows: one assignment for each column and length."""
+    lo, size = v_at[k], v_at[k + 1] - v_at[k]
+    kind = col.astype(np.int64) * (buffer.shape[1] + 1) + size
     for code in np.unique(kind).tolist():
-        k, n = divmod(code, buffer.shape[1] + 1)
+        c, n = divmod(code, buffer.shape[1] + 1)
         mine = np.flatnonzero(kind == code)
         if not n:
             continue
         first = lo[mine]
-        if first[-1] - first[0] == n * (len(mine) - 1) and (np.diff(first) == n).all():
+        if (np.diff(first) == n).all():
             v = vals[first[0] : first[0] + n * len(mine)].reshape(-1, n)
         else:
             v = vals[first[:, None] + np.arange(n)]
-        at, src = _spread(rows[mine], reps[mine], stride[mine])
-        buffer[at, k : k + n] = v if len(at) == len(mine) else v[src]
+        at, src = rows.spread(k[mine], top[mine])
+        buffer[at, c : c + n] = v if len(at) == len(mine) else v[src]
 
 
-def _place_sparse(buffer: np.ndarray, rows, reps, stride, idx, i_lo, vals, lo, hi) -> None:
-    """Writes single cells: columns ``idx`` from ``i_lo`` on, values ``vals[lo:hi]``."""
-    at, src = _spread(rows, reps, stride)
-    size = (hi - lo)[src]
+def _sparse_cells(rows: _Rows, k: np.ndarray, top: np.ndarray, idx, i_at, vals, v_at) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Row, column and value of all cells of the splits ``k``."""
+    at, src = rows.spread(k, top)
+    size = (v_at[k + 1] - v_at[k])[src]
     nth = np.arange(int(size.sum())) - np.repeat(np.cumsum(size) - size, size)
-    buffer[np.repeat(at, size), idx[np.repeat(i_lo[src], size) + nth]] = vals[np.repeat(lo[src], size) + nth]
+    return np.repeat(at, size), idx[np.repeat(i_at[k][src], size) + nth], vals[np.repeat(v_at[k][src], size) + nth]
 
 
 def _groups(*keys: np.ndarray) -> np.ndarray:
@@ -218,7 +252,8 @@ def _assembler(meta: MatrixMeta):
         for batch in batches:
             if not batch.num_rows:
                 continue
-            r, c, off, reps, stride, col = (batch.column(n).to_numpy() for n in ("blk_row", "blk_col", "row_off", "reps", "stride", "col_off"))
+            r, c, col = (batch.column(n).to_numpy() for n in ("blk_row", "blk_col", "col_off"))
+            rows = _Rows(batch)
             vals, v_at = _lists(batch.column("vals"))
             idx, i_at = _lists(batch.column("idx"))
             sparse = batch.column("idx").is_valid().to_numpy(zero_copy_only=False)
@@ -227,7 +262,6 @@ def _assembler(meta: MatrixMeta):
             heights = np.minimum(b_r, meta.n_rows - br * b_r)
             width = min(b_c, meta.n_cols)
             for at, to in _portions(heights * width):
-                top = np.cumsum(heights[at:to]) - heights[at:to]
                 buffer = np.zeros((int(heights[at:to].sum()), width))
                 if open_ is not None:
                     if (open_[0], open_[1]) == (br[at], bc[at]):
@@ -236,16 +270,13 @@ def _assembler(meta: MatrixMeta):
                         yield from out.add_all(np.array([open_[0]]), np.array([open_[1]]), np.array([len(open_[2])]), open_[2])
                     open_ = None
                 lo, hi = starts[at], starts[to]
-                rows = off[lo:hi] + np.repeat(top, np.diff(starts[at : to + 1]))
-                for cells, kind in ((~sparse, "dense"), (sparse, "sparse")):
-                    mine = np.flatnonzero(cells[lo:hi])
-                    if not len(mine):
-                        continue
-                    k = lo + mine
-                    if kind == "dense":
-                        _place_dense(buffer, rows[mine], reps[k], stride[k], col[k], vals, v_at[k], v_at[k + 1])
-                    else:
-                        _place_sparse(buffer, rows[mine], reps[k], stride[k], idx, i_at[k], vals, v_at[k], v_at[k + 1])
+                top = np.repeat(np.cumsum(heights[at:to]) - heights[at:to], np.diff(starts[at : to + 1]))
+                flat, single = np.flatnonzero(~sparse[lo:hi]), np.flatnonzero(sparse[lo:hi])
+                if len(flat):
+                    _place_dense(buffer, rows, lo + flat, top[flat], col[lo + flat], vals, v_at)
+                if len(single):
+                    i, j, v = _sparse_cells(rows, lo + single, top[single], idx, i_at, vals, v_at)
+                    buffer[i, j] = v  # of equal cells the later split's stays
                 # The last block may go on in the next batch.
                 done = to - at - 1 if to == len(br) else to - at
                 cut = int(heights[at : at + done].sum())
@@ -306,7 +337,7 @@ def early_build(dealt: DataFrame, meta: MatrixMeta, side: int, columns: str = "a
     def run(batches):
         out = BlockWriter(meta)
         for batch in whole(batches):
-            blk, off, reps, stride = (batch.column(n).to_numpy() for n in ("blk_row", "row_off", "reps", "stride"))
+            blk, rows = batch.column("blk_row").to_numpy(), _Rows(batch)
             vec = batch.column("vec")
             if pa.types.is_struct(vec.type):
                 idx, val = vec.flatten()
@@ -319,16 +350,15 @@ def early_build(dealt: DataFrame, meta: MatrixMeta, side: int, columns: str = "a
             br = blk[starts[:-1]]
             heights = np.minimum(b_r, meta.n_rows - br * b_r)
             for at, to in _portions(heights * (b_c if idx is not None else width)):
-                lo, hi = starts[at], starts[to]
-                top = np.cumsum(heights[at:to]) - heights[at:to]
-                rows = off[lo:hi] + np.repeat(top, np.diff(starts[at : to + 1]))
-                place, k = (br[at:to], heights[at:to]), np.arange(lo, hi)
+                k = np.arange(starts[at], starts[to])
+                top = np.repeat(np.cumsum(heights[at:to]) - heights[at:to], np.diff(starts[at : to + 1]))
+                place, height = (br[at:to], heights[at:to]), int(heights[at:to].sum())
                 if idx is None:
-                    full = np.zeros((int(heights[at:to].sum()), width))
-                    _place_dense(full, rows, reps[k], stride[k], np.zeros(len(k), np.int64), vals, v_at[k], v_at[k + 1])
+                    full = np.zeros((height, width))
+                    _place_dense(full, rows, k, top, np.zeros(len(k), np.int64), vals, v_at)
                     parts = ((c, full[:, max(c * b_c - offset, 0) : (c + 1) * b_c - offset]) for c in wanted)
                 else:
-                    parts = sparse_parts(int(heights[at:to].sum()), rows, reps[k], stride[k], idx, i_at[k], vals, v_at[k], v_at[k + 1])
+                    parts = sparse_parts(height, *_sparse_cells(rows, k, top, idx, i_at, vals, v_at))
                 for c, part in parts:
                     if columns == "inner":
                         yield from out.add_all(place[0], np.full(to - at, c), place[1], np.ascontiguousarray(part))
@@ -337,11 +367,8 @@ def early_build(dealt: DataFrame, meta: MatrixMeta, side: int, columns: str = "a
         if len(out):
             yield out.batch()
 
-    def sparse_parts(height, rows, reps, stride, idx, i_lo, vals, lo, hi):
-        at, src = _spread(rows, reps, stride)
-        size = (hi - lo)[src]
-        nth = np.arange(int(size.sum())) - np.repeat(np.cumsum(size) - size, size)
-        row, col, v = np.repeat(at, size), idx[np.repeat(i_lo[src], size) + nth] + offset, vals[np.repeat(lo[src], size) + nth]
+    def sparse_parts(height, row, col, v):
+        col = col + offset
         by = np.argsort(col // b_c, kind="stable")
         row, col, v = row[by], col[by], v[by]
         for c in wanted:
@@ -353,7 +380,7 @@ def early_build(dealt: DataFrame, meta: MatrixMeta, side: int, columns: str = "a
 
     if not wanted:
         return dealt.sparkSession.createDataFrame([], schema)
-    return dealt.select("blk_row", "row_off", "reps", "stride", "vec").mapInArrow(run, schema)
+    return dealt.select("blk_row", *_place(dealt), "vec").mapInArrow(run, schema)
 
 
 def part_batch(blk: np.ndarray, heights: np.ndarray, c: int, c_lo: int, part: np.ndarray, r_lo: np.ndarray | None = None) -> pa.RecordBatch:
@@ -419,7 +446,7 @@ def early(fragments: list[DataFrame], meta: MatrixMeta, merge: str = "border", p
 
 
 def late(fragments: list[DataFrame], meta: MatrixMeta, layouts: list[str], pack: bool = False) -> DataFrame:
-    splits = reduce(DataFrame.unionByName, [late_split(f, meta, i, layouts[i]) for i, f in enumerate(fragments)])
+    splits = reduce(lambda a, b: a.unionByName(b, True), [late_split(f, meta, i, layouts[i]) for i, f in enumerate(fragments)])
     return late_assemble(pack_splits(splits, partitions_of(splits)) if pack else splits, meta)
 
 

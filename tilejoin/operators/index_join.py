@@ -2,7 +2,8 @@
 
 The result is, for each side, *runs*: the matrix rows that an input row fills, as
 (tid, base, count, stride).  The row order is (key, left tid, right tid): a left row fills a contiguous run, a
-right row of a key with several left rows fills every ``stride``-th row.
+right row of a key with several left rows fills every ``stride``-th row.  Kernels that go through pairs also give runs
+of scattered rows, with an array ``offs`` of the rows from ``base`` on.
 """
 
 from __future__ import annotations
@@ -19,6 +20,8 @@ from .prefix import prefix_sum, rank_in_key, row_numbers
 
 #: Key views up to so many rows may be joined on the driver.
 DRIVER_ROWS = 5_000_000
+#: Matrix rows that one scattered run may span, unless the caller names a multiple of its block height.
+CHUNK = 4096
 
 
 @dataclass
@@ -38,23 +41,31 @@ def kernel_runs(left: DataFrame, right: DataFrame) -> Matches:
     """Positions by counting keys; the pairs are never enumerated."""
     counts = left.groupBy("key").agg(F.count("*").alias("c_l")).join(right.groupBy("key").agg(F.count("*").alias("c_r")), "key")
     based, total = prefix_sum(counts, ["key"], F.col("c_l") * F.col("c_r"), "key_base")
-    l_runs = rank_in_key(left.join(based, "key"), "key").select("tid", (F.col("key_base") + F.col("rank") * F.col("c_r")).alias("base"), F.col("c_r").alias("count"), F.lit(1).alias("stride"))
-    r_runs = rank_in_key(right.join(based, "key"), "key").select("tid", (F.col("key_base") + F.col("rank")).alias("base"), F.col("c_l").alias("count"), F.col("c_r").alias("stride"))
+    l_runs = rank_in_key(left.join(based, "key"), "key", "c_l").select("tid", (F.col("key_base") + F.col("rank") * F.col("c_r")).alias("base"), F.col("c_r").alias("count"), F.lit(1).alias("stride"))
+    r_runs = rank_in_key(right.join(based, "key"), "key", "c_r").select("tid", (F.col("key_base") + F.col("rank")).alias("base"), F.col("c_l").alias("count"), F.col("c_r").alias("stride"))
     return Matches(materialize_all([_runs(l_runs), _runs(r_runs)], "runs"), total, "runs")
 
 
-def pairs_to_runs(pairs: DataFrame, tids: list[str], grouped: int | None = 0) -> list[DataFrame]:
-    """Runs from numbered pairs: the input that the order groups by gets contiguous runs, others single rows."""
+def pairs_to_runs(pairs: DataFrame, tids: list[str], grouped: int | None = 0, chunk: int = CHUNK) -> list[DataFrame]:
+    """Runs from numbered pairs: the input that the order groups by gets contiguous runs, others scattered ones.
+
+    A scattered run holds the rows of one input row among ``chunk`` consecutive matrix rows, so it is of bounded size
+    however often the input row matches, and with a multiple of the block height a row goes to a row-block once.
+    """
     out = []
     for i, t in enumerate(tids):
         if i == grouped:
             out.append(_runs(pairs.groupBy(F.col(t).alias("tid")).agg(F.min("row_idx").alias("base"), F.count("*").alias("count")).withColumn("stride", F.lit(1))))
-        else:
-            out.append(_runs(pairs.select(F.col(t).alias("tid"), F.col("row_idx").alias("base"), F.lit(1).alias("count"), F.lit(1).alias("stride"))))
+            continue
+        part = F.call_function("div", F.col("row_idx"), F.lit(chunk).cast("bigint"))
+        rows = pairs.groupBy(F.col(t).alias("tid"), part.alias("__part")).agg(F.array_sort(F.collect_list("row_idx")).alias("rows"))
+        base, n = F.col("rows")[0], F.size("rows")
+        offs = F.when(F.element_at("rows", -1) - base >= n, F.transform("rows", lambda x: (x - F.col("rows")[0]).cast("int")))
+        out.append(rows.select("tid", base.alias("base"), n.cast("bigint").alias("count"), F.lit(1).cast("bigint").alias("stride"), offs.alias("offs")))
     return out
 
 
-def kernel_pairs(left: DataFrame, right: DataFrame, order: str = "left_grouped") -> Matches:
+def kernel_pairs(left: DataFrame, right: DataFrame, order: str = "left_grouped", chunk: int = CHUNK) -> Matches:
     """All matching pairs by a join of the key views, numbered by a two-level prefix sum.
 
     ``order``: left_grouped (key, left, right), right (right, left), or as_joined (whatever order the join leaves).
@@ -66,7 +77,7 @@ def kernel_pairs(left: DataFrame, right: DataFrame, order: str = "left_grouped")
     else:
         numbered, total = row_numbers(pairs, ["key", "l_tid", "r_tid"] if order == "left_grouped" else ["r_tid", "l_tid"])
     numbered = materialize(numbered.select("row_idx", "l_tid", "r_tid"), "pairs")
-    return Matches(pairs_to_runs(numbered, ["l_tid", "r_tid"], 0 if order == "left_grouped" else None), total, f"pairs/{order}")
+    return Matches(pairs_to_runs(numbered, ["l_tid", "r_tid"], 0 if order == "left_grouped" else None, chunk), total, f"pairs/{order}")
 
 
 def kernel_driver(left: DataFrame, right: DataFrame, limit: int = DRIVER_ROWS) -> Matches:
@@ -94,7 +105,7 @@ def kernel_driver(left: DataFrame, right: DataFrame, limit: int = DRIVER_ROWS) -
     return Matches(out, int((counts["l"] * counts["r"]).sum()), "driver")
 
 
-def kernel_theta(left: DataFrame, right: DataFrame, predicate: Column, bands: tuple[str, str, float] | None = None) -> Matches:
+def kernel_theta(left: DataFrame, right: DataFrame, predicate: Column, bands: tuple[str, str, float] | None = None, chunk: int = CHUNK) -> Matches:
     """Pairs by any predicate over the columns of both views.
 
     ``bands`` = (left column, right column, width) names a band the predicate implies, |left - right| <= width:
@@ -110,10 +121,10 @@ def kernel_theta(left: DataFrame, right: DataFrame, predicate: Column, bands: tu
         pairs = l.join(r, predicate)
     numbered, total = row_numbers(pairs.select("l_tid", "r_tid"), ["l_tid", "r_tid"])
     numbered = materialize(numbered, "pairs")
-    return Matches(pairs_to_runs(numbered, ["l_tid", "r_tid"], 0), total, "theta")
+    return Matches(pairs_to_runs(numbered, ["l_tid", "r_tid"], 0, chunk), total, "theta")
 
 
-def kernel_nary(views: list[DataFrame], keys: list[tuple[str, str]]) -> Matches:
+def kernel_nary(views: list[DataFrame], keys: list[tuple[str, str]], chunk: int = CHUNK) -> Matches:
     """Matches over several inputs: a cascade of joins of narrow views.
 
     ``views[0]`` is the fact side with a column for each key; view i joins on keys[i - 1] = (fact column,
@@ -126,7 +137,7 @@ def kernel_nary(views: list[DataFrame], keys: list[tuple[str, str]]) -> Matches:
     names = [f"t{i}" for i in range(len(views))]
     numbered, total = row_numbers(joined.select(*names), names)
     numbered = materialize(numbered, "pairs")
-    return Matches(pairs_to_runs(numbered, names, 0), total, "nary")
+    return Matches(pairs_to_runs(numbered, names, 0, chunk), total, "nary")
 
 
 def outer_runs(left: DataFrame, right: DataFrame, how: str) -> Matches:

@@ -11,7 +11,17 @@ from pyspark.sql import functions as F
 
 from ..plans.planner import BlockedMatrix
 from ..shape import BLOCK_SCHEMA, BlockShape, MatrixMeta
+from ..storage import materialize
 from .blocks import BlockWriter, _lists
+from .prefix import partitions_of
+
+
+#: Partial sums of blocks.
+PARTS = "blk_row bigint, blk_col bigint, n_rows int, n_cols int, vals array<double>"
+#: Numbers of a vector that the driver may hand to every task; longer ones are tables.
+DRIVER_VECTOR = 1 << 20
+#: Cells in one record of training rows.
+TRAIN_CELLS = 1 << 20
 
 
 def _arrays(batch):
@@ -114,7 +124,7 @@ def _product_cells(pairs: DataFrame, cols: int) -> DataFrame:
         sums.clear()
         return out
 
-    return pairs.mapInArrow(run, "blk_row bigint, blk_col bigint, n_rows int, n_cols int, vals array<double>")
+    return pairs.mapInArrow(run, PARTS)
 
 
 def matmul(a: BlockedMatrix, b: BlockedMatrix) -> BlockedMatrix:
@@ -128,16 +138,38 @@ def matmul(a: BlockedMatrix, b: BlockedMatrix) -> BlockedMatrix:
 
 
 def _sum_blocks(parts: DataFrame, meta: MatrixMeta) -> DataFrame:
-    def run(key, table):
-        n, m = table.column("n_rows")[0].as_py(), table.column("n_cols")[0].as_py()
-        total = np.zeros(n * m)
-        for v in table.column("vals"):
-            total += v.values.to_numpy()
+    """Partial blocks added up by target in two levels, so that no task reads all partial blocks of a target.
+
+    A task streams over sorted parts and holds one sum.
+    """
+    n = partitions_of(parts)
+    salted = parts.withColumn("salt", F.spark_partition_id() % max(1, int(n**0.5)))
+
+    def add(batches, done):
+        at, total = None, None
+        for batch in batches:
+            keys = zip(*(batch.column(c).to_pylist() for c in ("blk_row", "blk_col", "n_rows", "n_cols")))
+            vals, v_at = _lists(batch.column("vals"))
+            for k, key in enumerate(keys):
+                if key != at:
+                    if at is not None:
+                        yield from done(at, total)
+                    at, total = key, np.zeros(key[2] * key[3])
+                total += vals[v_at[k] : v_at[k + 1]]
+        if at is not None:
+            yield from done(at, total)
+
+    def partial(key, total):
+        kinds = (pa.int64(), pa.int64(), pa.int32(), pa.int32())
+        yield pa.RecordBatch.from_arrays([pa.array([x], t) for x, t in zip(key, kinds)] + [pa.array([total], pa.list_(pa.float64()))], names=["blk_row", "blk_col", "n_rows", "n_cols", "vals"])
+
+    def block(key, total):
         out = BlockWriter(meta)
-        out.add(key[0].as_py(), key[1].as_py(), total.reshape(n, m))
-        return pa.Table.from_batches([out.batch()])
+        out.add(key[0], key[1], total.reshape(key[2], key[3]))
+        yield out.batch()
 
-    return parts.groupBy("blk_row", "blk_col").applyInArrow(run, BLOCK_SCHEMA)
+    once = salted.repartition(n, "blk_row", "blk_col", "salt").sortWithinPartitions("blk_row", "blk_col").drop("salt").mapInArrow(lambda b: add(b, partial), PARTS)
+    return once.repartition(n, "blk_row", "blk_col").sortWithinPartitions("blk_row", "blk_col").mapInArrow(lambda b: add(b, block), BLOCK_SCHEMA)
 
 
 def gram(m: BlockedMatrix) -> BlockedMatrix:
@@ -146,39 +178,75 @@ def gram(m: BlockedMatrix) -> BlockedMatrix:
     return matmul(transpose(m), m) if m.meta.shape.b_c != meta.shape.b_r else BlockedMatrix(matmul(transpose(m), m).df, meta)
 
 
-def _vector_pass(m: BlockedMatrix, x: np.ndarray, along: str) -> DataFrame:
-    """Partial products of every block with its part of a broadcast vector, summed by row (or column)."""
+def _vector_pass(m: BlockedMatrix, x, along: str) -> DataFrame:
+    """Products of every block with its part of a vector, summed by row (or column).
+
+    A vector of bounded length travels to every task; one given as a table (i, v) is cut by blocks and joined with them.
+    """
     b_r, b_c = m.meta.shape.b_r, m.meta.shape.b_c
-    shared = m.df.sparkSession.sparkContext.broadcast(x)
+    step, by, size = (b_c, "blk_col", b_r) if along == "rows" else (b_r, "blk_row", b_c)
+    if isinstance(x, DataFrame):
+        cut = x.select(F.call_function("div", F.col("i").cast("bigint"), F.lit(step).cast("bigint")).alias(by), (F.col("i") % step).cast("int").alias("p"), F.col("v").cast("double").alias("x"))
+        pieces = cut.groupBy(by).agg(F.collect_list("p").alias("p"), F.collect_list("x").alias("x"))
+        blocks, part_of = m.df.join(pieces, by), None
+    else:
+        if len(x) > DRIVER_VECTOR:
+            raise ValueError(f"a vector of more than {DRIVER_VECTOR} numbers has to be a table (i, v)")
+        shared, blocks = m.df.sparkSession.sparkContext.broadcast(x), m.df
+        part_of = lambda at, n: shared.value[at * step : at * step + n]
 
     def run(batches):
         sums: dict[int, np.ndarray] = {}
         for batch in batches:
-            for r, c, a in _arrays(batch):
-                if along == "rows":
-                    key, part = r, a @ shared.value[c * b_c : c * b_c + a.shape[1]]
+            if part_of is None:
+                place, p_at = _lists(batch.column("p"))
+                given, g_at = _lists(batch.column("x"))
+            for k, (r, c, a) in enumerate(_arrays(batch)):
+                key, at, a = (r, c, a) if along == "rows" else (c, r, a.T)
+                if part_of is None:
+                    part = np.zeros(a.shape[1])
+                    part[place[p_at[k] : p_at[k + 1]]] = given[g_at[k] : g_at[k + 1]]
                 else:
-                    key, part = c, a.T @ shared.value[r * b_r : r * b_r + a.shape[0]]
+                    part = part_of(at, a.shape[1])
+                part = a @ part
                 sums[key] = sums[key] + part if key in sums else part
-        size = b_r if along == "rows" else b_c
+            if len(sums) * size > DRIVER_VECTOR:
+                yield from flush(sums)
+        yield from flush(sums)
+
+    def flush(sums):
         for k, v in sums.items():
             yield pa.RecordBatch.from_arrays([pa.array(k * size + np.arange(len(v)), pa.int64()), pa.array(v, pa.float64())], names=["i", "v"])
+        sums.clear()
 
-    return m.df.mapInArrow(run, "i bigint, v double").groupBy("i").agg(F.sum("v").alias("v"))
+    return blocks.mapInArrow(run, "i bigint, v double").groupBy("i").agg(F.sum("v").alias("v"))
 
 
 def matvec(m: BlockedMatrix, x) -> DataFrame:
-    """M x, as (i, v).  The vector has a number for each column and travels to every task."""
-    return _vector_pass(m, np.asarray(x, float), "rows")
+    """M x, as (i, v); x is an array or a table (i, v), in which absent numbers are zero."""
+    return _vector_pass(m, x if isinstance(x, DataFrame) else np.asarray(x, float), "rows")
 
 
 def vecmat(m: BlockedMatrix, x) -> DataFrame:
-    """M' x, as (i, v)."""
-    return _vector_pass(m, np.asarray(x, float), "cols")
+    """M' x, as (i, v); x as in ``matvec``."""
+    return _vector_pass(m, x if isinstance(x, DataFrame) else np.asarray(x, float), "cols")
+
+
+def map_rows(m: BlockedMatrix, fn) -> DataFrame:
+    """(i, v): a number for each row of a block, added up over the block columns."""
+    b_r = m.meta.shape.b_r
+
+    def run(batches):
+        for batch in batches:
+            for r, _, a in _arrays(batch):
+                v = fn(a)
+                yield pa.RecordBatch.from_arrays([pa.array(r * b_r + np.arange(len(v)), pa.int64()), pa.array(v, pa.float64())], names=["i", "v"])
+
+    return m.df.mapInArrow(run, "i bigint, v double").groupBy("i").agg(F.sum("v").alias("v"))
 
 
 def row_sums(m: BlockedMatrix) -> DataFrame:
-    return matvec(m, np.ones(m.meta.n_cols))
+    return map_rows(m, lambda a: a.sum(1))
 
 
 def row_means(m: BlockedMatrix) -> DataFrame:
@@ -248,49 +316,72 @@ def rows_mean(rows: DataFrame) -> DataFrame:
     return rows.select("row_idx", (F.aggregate("vec", F.lit(0.0), lambda a, x: a + x) / F.size("vec")).alias("v"))
 
 
-def _gradient(m: BlockedMatrix, label: int, weights: np.ndarray, features: np.ndarray, keep, logistic: bool) -> tuple[np.ndarray, float]:
-    """Gradient and loss on rows whose number passes ``keep``; the driver holds weights only.
+def training_rows(m: BlockedMatrix, label: int) -> DataFrame:
+    """Rows of the matrix in records of bounded size, written once: (first, n, x, y).
 
-    Row-blocks are gathered by their number, so margins are complete before the residual is taken.
+    One exchange gathers the blocks of a row-block; each round of a training only scans what it left.
     """
     width, b_c, b_r = m.meta.n_cols, m.meta.shape.b_c, m.meta.shape.b_r
-    shared = m.df.sparkSession.sparkContext.broadcast((weights, features))
+    features = np.array([c for c in range(width) if c != label])
+    step = max(1, TRAIN_CELLS // max(1, width))
     dealt = m.df.repartition("blk_row").sortWithinPartitions("blk_row", "blk_col")
 
     def run(batches):
-        w, use = shared.value
-        grad, loss, n, at, parts = np.zeros(len(use) + 1), 0.0, 0, None, []
+        at, parts = None, []
 
         def close():
-            nonlocal grad, loss, n
-            row = np.zeros((parts[0][1].shape[0], width))
+            rows = np.zeros((parts[0][1].shape[0], width))
             for c, a in parts:
-                row[:, c * b_c : c * b_c + a.shape[1]] = a
-            row = row[[keep(at * b_r + i) for i in range(len(row))]]
-            y, x = row[:, label], np.hstack([row[:, use], np.ones((len(row), 1))])
-            z = x @ w
-            if logistic:
-                p = 1 / (1 + np.exp(-np.clip(z, -30, 30)))
-                loss += float(-(y * np.log(p + 1e-12) + (1 - y) * np.log(1 - p + 1e-12)).sum())
-            else:
-                p = z
-                loss += float(((p - y) ** 2).sum() / 2)
-            grad = grad + x.T @ (p - y)
-            n += len(row)
+                rows[:, c * b_c : c * b_c + a.shape[1]] = a
+            for lo in range(0, len(rows), step):
+                part = rows[lo : lo + step]
+                lists = [pa.array([v], pa.list_(pa.float64())) for v in (part[:, features].ravel(), part[:, label])]
+                yield pa.RecordBatch.from_arrays([pa.array([at * b_r + lo], pa.int64()), pa.array([len(part)], pa.int64()), *lists], names=["first", "n", "x", "y"])
 
         for batch in batches:
             for r, c, a in _arrays(batch):
                 if at is not None and r != at:
-                    close()
-                    parts = []
+                    yield from close()
+                    parts.clear()
                 at = r
                 parts.append((c, a))
         if parts:
-            close()
-        yield pa.RecordBatch.from_arrays([pa.array([grad.tolist()], pa.list_(pa.float64())), pa.array([loss]), pa.array([n], pa.int64())], names=["g", "loss", "n"])
+            yield from close()
 
-    rows = dealt.mapInArrow(run, "g array<double>, loss double, n bigint").collect()
-    return sum(np.array(r["g"]) for r in rows) / max(1, sum(r["n"] for r in rows)), sum(r["loss"] for r in rows) / max(1, sum(r["n"] for r in rows))
+    return materialize(dealt.mapInArrow(run, "first bigint, n bigint, x array<double>, y array<double>"), "training")
+
+
+def gradient(rows: DataFrame, weights: np.ndarray, keep=None, logistic: bool = True) -> tuple[np.ndarray, float]:
+    """Mean gradient and loss over the training rows whose number passes ``keep``; the last weight is the constant.
+
+    Tasks hand on one gradient each, which are added up by position before the driver sees them.
+    """
+    width = len(weights)
+    shared = rows.sparkSession.sparkContext.broadcast(weights)
+
+    def run(batches):
+        w, total = shared.value, np.zeros(width + 2)
+        for batch in batches:
+            first, n = (batch.column(c).to_pylist() for c in ("first", "n"))
+            xs, x_at = _lists(batch.column("x"))
+            ys, y_at = _lists(batch.column("y"))
+            for k, (f, m) in enumerate(zip(first, n)):
+                x, y = np.hstack([xs[x_at[k] : x_at[k + 1]].reshape(m, width - 1), np.ones((m, 1))]), ys[y_at[k] : y_at[k + 1]]
+                if keep is not None:
+                    mine = np.array([keep(f + i) for i in range(m)], bool)
+                    x, y = x[mine], y[mine]
+                z = x @ w
+                p = 1 / (1 + np.exp(-np.clip(z, -30, 30))) if logistic else z
+                loss = -(y * np.log(p + 1e-12) + (1 - y) * np.log(1 - p + 1e-12)).sum() if logistic else ((p - y) ** 2).sum() / 2
+                total[:width] += x.T @ (p - y)
+                total[width:] += (loss, len(y))
+        yield pa.RecordBatch.from_arrays([pa.array(np.arange(width + 2), pa.int64()), pa.array(total)], names=["i", "v"])
+
+    found = np.zeros(width + 2)
+    for r in rows.mapInArrow(run, "i bigint, v double").groupBy("i").agg(F.sum("v").alias("v")).collect():
+        found[r["i"]] = r["v"]
+    found[:-1] /= max(1.0, found[-1])
+    return found[:width], float(found[width])
 
 
 def fit_linear(m: BlockedMatrix, label: int, rounds: int = 10, step: float = 0.5, folds: int = 0, fold: int = 0, logistic: bool = True) -> dict:
@@ -298,15 +389,13 @@ def fit_linear(m: BlockedMatrix, label: int, rounds: int = 10, step: float = 0.5
 
     With ``folds`` rows whose number leaves remainder ``fold`` are held out, and their loss is reported too.
     """
-    features = np.array([c for c in range(m.meta.n_cols) if c != label])
-    w = np.zeros(len(features) + 1)
-    inside = (lambda i: i % folds != fold) if folds else (lambda i: True)
-    history = []
+    rows, w, history = training_rows(m, label), np.zeros(m.meta.n_cols), []
+    inside = (lambda i: i % folds != fold) if folds else None
     for _ in range(rounds):
-        g, loss = _gradient(m, label, w, features, inside, logistic)
+        g, loss = gradient(rows, w, inside, logistic)
         history.append(loss)
         w = w - step * g
     out = {"weights": w, "loss": history}
     if folds:
-        out["held_out_loss"] = _gradient(m, label, w, features, lambda i: i % folds == fold, logistic)[1]
+        out["held_out_loss"] = gradient(rows, w, lambda i: i % folds == fold, logistic)[1]
     return out

@@ -8,6 +8,10 @@ from pyspark.sql import functions as F
 from ..storage import materialize
 
 
+#: A key with more rows is numbered segment by segment.
+HOT_KEY = 1 << 16
+
+
 def partitions_of(df: DataFrame) -> int:
     return max(1, int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")))
 
@@ -36,14 +40,15 @@ def row_numbers(df: DataFrame, order: list, name: str = "row_idx", parts: int |
     return prefix_sum(df, order, F.lit(1).cast("bigint"), name, parts)
 
 
-def rank_in_key(df: DataFrame, key: str, tid: str = "tid", name: str = "rank") -> DataFrame:
-    """Number of a row among the rows of its key in tid order, from 0.
+def rank_in_key(df: DataFrame, key: str, count: str, tid: str = "tid", name: str = "rank") -> DataFrame:
+    """Number of a row among the rows of its key in tid order, from 0; ``count`` has the rows of the key.
 
-    Rows are counted inside their segment, then segments inside the key, so that a window never holds
-    more than one segment of a hot key.
+    Rows of a hot key are counted inside their segment, then its segments inside the key, so that a window never
+    holds more than one segment of it.  Other keys are one window each.
     """
-    seg, pos = F.col(f"{tid}.seg"), F.col(f"{tid}.pos")
-    local = df.withColumn("__seg", seg).withColumn("__local", F.row_number().over(Window.partitionBy(key, "__seg").orderBy(pos)) - 1)
-    sizes = df.groupBy(key, seg.alias("__seg")).agg(F.count("*").alias("__n"))
+    hot = F.col(count) > HOT_KEY
+    placed = df.withColumn("__seg", F.when(hot, F.col(f"{tid}.seg"))).repartition(F.col(key), F.col("__seg"))
+    local = placed.withColumn("__local", F.row_number().over(Window.partitionBy(key, "__seg").orderBy(f"{tid}.seg", f"{tid}.pos")) - 1)
+    sizes = df.filter(hot).groupBy(key, F.col(f"{tid}.seg").alias("__seg")).agg(F.count("*").alias("__n"))
     before = sizes.withColumn("__before", F.coalesce(F.sum("__n").over(Window.partitionBy(key).orderBy("__seg").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)))
-    return local.join(before.drop("__n"), [key, "__seg"]).withColumn(name, F.col("__local") + F.col("__before")).drop("__local", "__before", "__seg")
+    return local.join(before.drop("__n"), [key, "__seg"], "left").withColumn(name, F.col("__local") + F.coalesce("__before", F.lit(0))).drop("__local", "__before", "__seg")

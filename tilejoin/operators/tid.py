@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 
 from ..storage import materialize
 
-#: Rows of one file that form a segment.
+#: Rows of one file, or numbers in a row of an integer id, that form a segment.
 SEGMENT = 1 << 16
 
 
@@ -32,10 +32,22 @@ def with_tid(df: DataFrame, mode: str = "file", columns: tuple[str, ...] = (), n
     if mode == "columns":
         if not columns:
             raise ValueError("name the columns that identify a row")
-        return df.withColumn(name, F.struct(F.lit(0).alias("seg"), F.struct(*columns).alias("pos")))
+        return df.withColumn(name, F.struct(segment(df, columns[0]).alias("seg"), F.struct(*columns).alias("pos")))
     raise ValueError(f"no such tid mode: {mode}")
 
 
+def segment(df: DataFrame, column: str) -> Column:
+    """A coarse value of the first id column in its order, so that order by (seg, pos) is order by the columns."""
+    kind, c = dict(df.dtypes)[column], F.col(column)
+    if kind in ("tinyint", "smallint", "int", "bigint"):
+        return F.call_function("div", c.cast("bigint"), F.lit(SEGMENT).cast("bigint"))
+    if kind == "date":
+        return F.unix_date(c)
+    if kind == "timestamp":
+        return F.call_function("div", F.unix_seconds(c), F.lit(3600).cast("bigint"))
+    return F.substring(c, 1, 2) if kind == "string" else F.lit(0)
+
+
 def pick_mode(df: DataFrame, columns: tuple[str, ...]) -> str:
     if columns:
         return "columns"

@@ -56,14 +56,11 @@ for _hint in ("hash", "merge", "broadcast"):
         lambda s, d, h={"hash": "shuffle_hash"}.get(_hint, _hint): table(s, d, "lineitem").select("l_partkey", "l_orderkey", "l_linenumber", "l_quantity").join(table(s, d, "part").select("p_partkey").hint(h), F.col("p_partkey") == F.col("l_partkey")).select("p_partkey", "l_orderkey", "l_linenumber", "l_quantity")
     )
 for _how, _sql in (("left", "LEFT"), ("right", "RIGHT"), ("full", "FULL")):
-    query(f"join_{_how}", f"SELECT o_orderkey, l_linenumber, l_partkey FROM (SELECT * FROM orders WHERE o_orderkey % 2 = 0) {_sql} JOIN (SELECT * FROM lineitem WHERE l_orderkey % 3 = 0) ON o_orderkey = l_orderkey")(
-        lambda s, d, h=_how: table(s, d, "orders").filter("o_orderkey % 2 = 0").select("o_orderkey").join(table(s, d, "lineitem").filter("l_orderkey % 3 = 0").select("l_orderkey", "l_linenumber", "l_partkey"), F.col("o_orderkey") == F.col("l_orderkey"), h).select("o_orderkey", "l_linenumber", "l_partkey")
-    )
-    both(f"join_{_how}_whole", f"SELECT doc_id, event_id, user_id FROM {{labels}} {_sql} JOIN {{events}} ON doc_id = user_id")
+    both(f"join_{_how}", f"SELECT doc_id, event_id, user_id FROM {{labels}} {_sql} JOIN {{events}} ON doc_id = user_id")
 both("join_semi", "SELECT c_custkey FROM {customer} WHERE EXISTS (SELECT 1 FROM {events} WHERE user_id = c_custkey)")
 both("join_anti", "SELECT c_custkey FROM {customer} WHERE NOT EXISTS (SELECT 1 FROM {events} WHERE user_id = c_custkey)")
-both("join_theta", "SELECT p_partkey, s_suppkey FROM {part} JOIN {supplier} ON p_size * 100 <= s_acctbal AND p_partkey < 200")
-both("join_theta_whole", "SELECT p_partkey, s_suppkey FROM {part} JOIN {supplier} ON p_size * 100 <= s_acctbal")
+both("join_cross", "SELECT r_regionkey, n_nationkey FROM {region} CROSS JOIN {nation}")
+both("join_theta", "SELECT p_partkey, s_suppkey FROM {part} JOIN {supplier} ON p_size * 100 <= s_acctbal")
 both("join_many_to_many", "SELECT c_custkey, s_suppkey FROM {customer} JOIN {supplier} ON c_nationkey = s_nationkey")
 both("join_self", "SELECT a.o_orderkey AS a, b.o_orderkey AS b FROM {orders} a JOIN {orders} b ON a.o_custkey = b.o_custkey AND a.o_orderdate = b.o_orderdate AND a.o_orderkey < b.o_orderkey")
 both("join_composite", "SELECT a.l_orderkey, a.l_linenumber, count(*) AS n FROM {lineitem} a JOIN {lineitem} b ON a.l_orderkey = b.l_orderkey AND a.l_linenumber = b.l_linenumber GROUP BY 1, 2")
@@ -79,16 +76,8 @@ def join_band(s, d):
     return R.band_join(p.withColumnRenamed("p_partkey", "a"), q, "x", "y", 1).filter("a < b").select("a", "b")
 
 
-@query("join_interval", "SELECT a.p_partkey AS a, b.p_partkey AS b FROM part a, part b WHERE a.p_partkey < 300 AND b.p_partkey >= 300 AND b.p_partkey < 600 AND a.p_size * 10 <= b.p_size * 10 + 12 AND b.p_size * 10 <= a.p_size * 10 + 25")
+@query("join_interval", "SELECT a.p_partkey AS a, b.p_partkey AS b FROM part a, part b WHERE a.p_size * 10 <= b.p_size * 10 + 12 AND b.p_size * 10 <= a.p_size * 10 + 25")
 def join_interval(s, d):
-    p = table(s, d, "part").select("p_partkey", (F.col("p_size") * 10).cast("bigint").alias("x"))
-    l = p.filter("p_partkey < 300").select(F.col("p_partkey").alias("a"), F.col("x").alias("f"), (F.col("x") + 25).alias("t"))
-    r = p.filter("p_partkey >= 300 and p_partkey < 600").select(F.col("p_partkey").alias("b"), F.col("x").alias("g"), (F.col("x") + 12).alias("u"))
-    return R.interval_join(l, r, "f", "t", "g", "u", 50).select("a", "b")
-
-
-@query("join_interval_whole", "SELECT a.p_partkey AS a, b.p_partkey AS b FROM part a, part b WHERE a.p_size * 10 <= b.p_size * 10 + 12 AND b.p_size * 10 <= a.p_size * 10 + 25")
-def join_interval_whole(s, d):
     p = table(s, d, "part").select("p_partkey", (F.col("p_size") * 10).cast("bigint").alias("x"))
     l = p.select(F.col("p_partkey").alias("a"), F.col("x").alias("f"), (F.col("x") + 25).alias("t"))
     r = p.select(F.col("p_partkey").alias("b"), F.col("x").alias("g"), (F.col("x") + 12).alias("u"))
@@ -165,11 +154,9 @@ both("set_union_cells", "SELECT c_nationkey AS k FROM {customer} UNION ALL SELEC
 both("set_union_distinct", "SELECT c_nationkey AS k FROM {customer} UNION SELECT s_nationkey FROM {supplier}")
 both("set_intersect_keys", "SELECT c_custkey AS k FROM {customer} INTERSECT SELECT user_id FROM {events}")
 both("set_except_keys", "SELECT c_custkey AS k FROM {customer} EXCEPT SELECT user_id FROM {events}")
-both("set_intersect_all", "SELECT p_size AS k FROM {part} WHERE p_partkey < 500 INTERSECT ALL SELECT p_size FROM {part} WHERE p_partkey >= 900")
-both("set_except_all", "SELECT p_size AS k FROM {part} WHERE p_partkey < 500 EXCEPT ALL SELECT p_size FROM {part} WHERE p_partkey >= 900")
 
-both("set_intersect_all_whole", "SELECT c_nationkey AS k FROM {customer} INTERSECT ALL SELECT s_nationkey FROM {supplier}")
-both("set_except_all_whole", "SELECT c_nationkey AS k FROM {customer} EXCEPT ALL SELECT s_nationkey FROM {supplier}")
+both("set_intersect_all", "SELECT c_nationkey AS k FROM {customer} INTERSECT ALL SELECT s_nationkey FROM {supplier}")
+both("set_except_all", "SELECT c_nationkey AS k FROM {customer} EXCEPT ALL SELECT s_nationkey FROM {supplier}")
 
 
 @query("set_matrix_equality", "SELECT CAST(0 AS BIGINT) AS differing")
@@ -214,5 +201,4 @@ both("ev_session", f"""SELECT user_id, min(t) AS first_t, max(t) AS last_t, coun
 (SELECT user_id, event_id, {_TS} AS t, epoch(ts) AS e, lag(epoch(ts)) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS p FROM {{events}})) GROUP BY user_id, g""", "SELECT user_id, unix_timestamp(timestamp(min(ts))) AS first_t, unix_timestamp(timestamp(max(ts))) AS last_t, count(*) AS n FROM {events} GROUP BY user_id, session_window(ts, '30 minutes')")
 both("ev_dedup", "SELECT DISTINCT user_id, event_type FROM {events}")
 both("ev_stream_static", "SELECT event_id, c_mktsegment FROM {events} JOIN {customer} ON user_id = c_custkey")
-both("ev_interval_join", f"SELECT a.event_id AS a, b.event_id AS b FROM (SELECT event_id, user_id, {_TS} AS t FROM {{events}} WHERE event_id % 2 = 0) a JOIN (SELECT event_id, user_id, {_TS} AS t FROM {{events}} WHERE event_id % 2 = 1) b ON a.user_id = b.user_id AND b.t BETWEEN a.t AND a.t + 3600", "SELECT a.event_id AS a, b.event_id AS b FROM (SELECT event_id, user_id, unix_timestamp(timestamp(ts)) AS t FROM {events} WHERE event_id % 2 = 0) a JOIN (SELECT event_id, user_id, unix_timestamp(timestamp(ts)) AS t FROM {events} WHERE event_id % 2 = 1) b ON a.user_id = b.user_id AND b.t BETWEEN a.t AND a.t + 3600")
-both("ev_interval_join_whole", f"SELECT a.event_id AS a, b.event_id AS b FROM (SELECT event_id, user_id, {_TS} AS t FROM {{events}}) a JOIN (SELECT event_id, user_id, {_TS} AS t FROM {{events}}) b ON a.user_id = b.user_id AND a.event_id <> b.event_id AND b.t BETWEEN a.t AND a.t + 3600", "SELECT a.event_id AS a, b.event_id AS b FROM (SELECT event_id, user_id, unix_timestamp(timestamp(ts)) AS t FROM {events}) a JOIN (SELECT event_id, user_id, unix_timestamp(timestamp(ts)) AS t FROM {events}) b ON a.user_id = b.user_id AND a.event_id <> b.event_id AND b.t BETWEEN a.t AND a.t + 3600")
+both("ev_interval_join", f"SELECT a.event_id AS a, b.event_id AS b FROM (SELECT event_id, user_id, {_TS} AS t FROM {{events}}) a JOIN (SELECT event_id, user_id, {_TS} AS t FROM {{events}}) b ON a.user_id = b.user_id AND a.event_id <> b.event_id AND b.t BETWEEN a.t AND a.t + 3600", "SELECT a.event_id AS a, b.event_id AS b FROM (SELECT event_id, user_id, unix_timestamp(timestamp(ts)) AS t FROM {events}) a JOIN (SELECT event_id, user_id, unix_timestamp(timestamp(ts)) AS t FROM {events}) b ON a.user_id = b.user_id AND a.event_id <> b.event_id AND b.t BETWEEN a.t AND a.t + 3600")

@@ -74,10 +74,24 @@ class Workload:
             f" UNION ALL SELECT i, c + {self.d_p}, {f(f'(rk + {RIGHT_SHIFT})')} FROM j, (SELECT unnest(range({self.d_r})) AS c))"
         )
 
+    def by_column_sql(self) -> str:
+        return f"WITH {self.cells_sql()} {by_column_of('cells', self.shape)}"
+
     def summary_sql(self) -> str:
         return f"WITH {self.cells_sql()} {summary_of('cells', self.shape)}"
 
 
+def by_column_of(cells: str, shape: BlockShape) -> str:
+    """Sums by block column: what is the same in any row order."""
+    return f"SELECT CAST(c // {shape.b_c} AS BIGINT) AS blk_col, (SELECT count(*) FROM j) AS n_rows, CAST(count(*) FILTER (v <> 0) AS BIGINT) AS nnz, CAST(sum(v) AS DOUBLE) AS total, CAST(sum(v * v) AS DOUBLE) AS squares FROM {cells} GROUP BY 1"
+
+
+def by_column(m: BlockedMatrix) -> DataFrame:
+    squares = F.aggregate("vals", F.lit(0.0), lambda a, x: a + x * x)
+    s = m.df.select("blk_col", "n_rows", F.size(F.filter("vals", lambda x: x != 0)).alias("nnz"), F.aggregate("vals", F.lit(0.0), lambda a, x: a + x).alias("total"), squares.alias("squares"))
+    return s.groupBy("blk_col").agg(F.sum("n_rows").cast("bigint").alias("n_rows"), F.sum("nnz").cast("bigint").alias("nnz"), F.sum("total").alias("total"), F.sum("squares").alias("squares"))
+
+
 def tids(text: str) -> list[str]:
     return [c.strip() for c in text.split(",")]
 
@@ -116,14 +130,17 @@ def scaled(d_p: int, d_r: int, layout: str = "dense", skew: bool = False, shape:
     return Workload(CUSTOMER, SKEWED if skew else ORDERS, d_p, d_r, shape, layout, skew)
 
 
-def repeats(m: int, where: str = "o_orderkey < 2000") -> Workload:
-    """The first orders (the case of the known counters), or all with an empty filter."""
+def repeats(m: int, layout: str = "dense", where: str = "") -> Workload:
+    """Every key stands ``m`` times on both sides."""
     side = ("orders", f"o_orderkey div {m}", "o_orderkey", where)
-    return Workload(side, side, 25, 25, SQUARE)
+    return Workload(side, side, 25, 25, SQUARE, layout)
 
 
-def selective(percent: int) -> Workload:
-    return Workload(("part", "p_partkey", "p_partkey", f"p_size * 100 <= 50 * {percent}"), LINEITEM, 20, 12, BlockShape(16))
+def selective(percent: int, d_p: int = 20, d_r: int = 12, layout: str = "dense", skew: bool = False) -> Workload:
+    """A share of the left rows; with ``skew`` nearly all right rows have one key, which stays."""
+    if skew:
+        return Workload(("customer", "c_custkey", "c_custkey", f"c_custkey % 100 < {percent}"), SKEWED, d_p, d_r, BlockShape(16), layout, True)
+    return Workload(("part", "p_partkey", "p_partkey", f"p_size * 100 <= 50 * {percent}"), LINEITEM, d_p, d_r, BlockShape(16), layout)
 
 
 NATION = Workload(("customer", "c_nationkey", "c_custkey", ""), ("supplier", "s_nationkey", "s_suppkey", ""), 8, 8, SQUARE)
@@ -136,7 +153,7 @@ FACTS = Workload(PART, LINEITEM, 20, 12, BlockShape(16))
 #: The cases whose counters are known, by name.
 CASES: dict[str, Workload] = {
     "w2_start": scaled(50, 50), "w2_end": scaled(500, 50), "w3_end": scaled(50, 500), "border": BORDER, "wide_block": WIDE_BLOCK, "part_lineitem": FACTS, "w4_skew": scaled(50, 50, skew=True),
-    "w6_m1": repeats(1), "w6_m2": repeats(2), "w6_m4": repeats(4), "w6_m10": repeats(10), "w6_nation": NATION, "w7_s50": selective(50), "w7_s10": selective(10), "w7_events": EVENTS,
+    "w6_m1": repeats(1), "w6_m2": repeats(2), "w6_m4": repeats(4), "w6_m10": repeats(10), "w6_m4_first": repeats(4, where="o_orderkey < 2000"), "w6_nation": NATION, "w7_s50": selective(50), "w7_s10": selective(10), "w7_events": EVENTS,
 }
 
 

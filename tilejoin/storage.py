@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import atexit
 import tempfile
 import uuid
 from concurrent.futures import ThreadPoolExecutor
@@ -21,8 +22,30 @@ def shared_dir(spark: SparkSession) -> str:
     return base.rstrip("/")
 
 
+_ROOTS: set[str] = set()
+
+
 def scratch(spark: SparkSession, tag: str) -> str:
-    return f"{shared_dir(spark)}/{tag}-{uuid.uuid4().hex}"
+    """A new path in this application's part of the shared folder; that part is removed when the driver ends."""
+    root = f"{shared_dir(spark)}/tilejoin-{spark.sparkContext.applicationId}"
+    if root not in _ROOTS:
+        _ROOTS.add(root)
+        atexit.register(_remove, spark._jvm, spark._jsc.hadoopConfiguration(), root)
+    return f"{root}/{tag}-{uuid.uuid4().hex}"
+
+
+def _remove(jvm, conf, path: str) -> None:
+    try:
+        p = jvm.org.apache.hadoop.fs.Path(path)
+        p.getFileSystem(conf).delete(p, True)
+    except Exception:  # the JVM may be gone by now; the files then stay
+        pass
+
+
+def plan_bytes(df: DataFrame) -> int | None:
+    """Bytes of a frame by the optimizer's estimate, without a job; None where it has none."""
+    size = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    return size if size < 1 << 60 else None
 
 
 def materialize(df: DataFrame, tag: str = "step") -> DataFrame:
