@@ -414,6 +414,20 @@ def plan_bytes(df: DataFrame) -> int:
     return size if size < 1 << 60 else 0
 
 
+def by_part(blocks: DataFrame, parts: int, fn, names: list[str]) -> DataFrame:
+    """``fn(part, blocks)`` on the packed blocks of each part, a task a part whatever the session's partitions."""
+
+    def run(batches):
+        part, held = None, []
+        for batch in batches:
+            held += map(unpack, batch.column("block").to_pylist())
+            part = batch.column("part")[0].as_py() if batch.num_rows else part
+        if held:
+            yield pa.RecordBatch.from_arrays([pa.array([x], pa.int64()) for x in fn(part, held)], names=names)
+
+    return blocks.repartitionById(parts, F.col("part")).mapInArrow(run, ", ".join(f"{n} bigint" for n in names))
+
+
 def train(docs: DataFrame, text_col: str = "text", mu: float = MU, shard_tokens: int = SHARD_TOKENS, order: int = 2, nu: float = NU) -> dict:
     """Count words and n-grams of two to ``order`` words of all texts and write the model; returns where it is and its totals."""
     if order < 2:
@@ -447,16 +461,13 @@ def train(docs: DataFrame, text_col: str = "text", mu: float = MU, shard_tokens:
         if total:
             yield blocks()
 
-    def merge_words(table: pa.Table) -> pa.Table:
-        bucket = table.column("part")[0].as_py()
-        blocks = [unpack(b) for b in table.column("block").to_pylist()]
+    def merge_words(bucket: int, blocks: list[list[np.ndarray]]) -> tuple[int, ...]:
         keys, counts = merge([b[0] for b in blocks], [b[1] for b in blocks])
         put_file(f"{path}/words-{bucket:05d}.bin", [dump({"hash": keys, "count": counts})])
-        row = {"part": bucket, "types": len(keys), "tokens": int(counts.sum()), "ones": int((counts == 1).sum()), "twos": int((counts == 2).sum())}
-        return pa.Table.from_pylist([row], schema=pa.schema([("part", pa.int32())] + [(k, pa.int64()) for k in ("types", "tokens", "ones", "twos")]))
+        return bucket, len(keys), int(counts.sum()), int((counts == 1).sum()), int((counts == 2).sum())
 
     blocks = docs.mapInArrow(count_words, "part int, block binary")
-    rows = blocks.repartition(buckets, "part").groupBy("part").applyInArrow(merge_words, "part int, types bigint, tokens bigint, ones bigint, twos bigint").collect()  # a row a bucket
+    rows = by_part(blocks, buckets, merge_words, ["part", "types", "tokens", "ones", "twos"]).collect()  # a row a bucket
     sizes = [0] * buckets
     for r in rows:
         sizes[r["part"]] = r["types"]
@@ -500,11 +511,9 @@ def train(docs: DataFrame, text_col: str = "text", mu: float = MU, shard_tokens:
         if held:
             yield from blocks()
 
-    def merge_pairs(table: pa.Table) -> pa.Table:
-        shard = table.column("part")[0].as_py()
+    def merge_pairs(shard: int, blocks: list[list[np.ndarray]]) -> tuple[int, ...]:
         found: dict[int, list] = {n: [] for n in range(2, order + 1)}
-        for block in table.column("block").to_pylist():
-            *columns, c, large = unpack(block)
+        for *columns, c, large in blocks:
             c = c.astype(np.int64)
             c[c == 255] = large
             columns[0] = np.cumsum(columns[0].astype(np.uint64))
@@ -519,12 +528,10 @@ def train(docs: DataFrame, text_col: str = "text", mu: float = MU, shard_tokens:
                 keys.append(joined(parent, columns[-1]))
             levels.append(merge(keys, [np.empty(0, np.int64), *(c for _, c in found.pop(n))]))
         write_shard(f"{path}/pairs-{shard:06d}.bin", levels, Vocabulary(path, buckets, sizes, tokens, discount), mu)
-        return pa.Table.from_pylist([{"part": shard, "pairs": len(levels[0][0])}], schema=pa.schema([("part", pa.int32()), ("pairs", pa.int64())]))
+        return shard, len(levels[0][0])
 
     if tokens:
-        # As many partitions as shards, however many the session has: a task's share doesn't grow with the input.
-        counted = docs.mapInArrow(count_pairs, "part int, block binary").repartition(max(shards, int(spark.conf.get("spark.sql.shuffle.partitions"))), "part")
-        for r in counted.groupBy("part").applyInArrow(merge_pairs, "part int, pairs bigint").collect():
+        for r in by_part(docs.mapInArrow(count_pairs, "part int, block binary"), shards, merge_pairs, ["part", "pairs"]).collect():
             meta["filled"][r["part"]] = True
     return meta
 
