@@ -13,7 +13,9 @@ task grows with the number of conversations that share it.  Tokens are code poin
 map a pack's text to any vocabulary that encodes turn by turn.
 
 Defined results: a null text or role counts as empty; turns go by number (null first), then role, then text;
-repeated rows are turns of their own; rows without a conv_id take no part.
+repeated rows are turns of their own; rows without a conv_id take no part; an empty table gives no pack; other columns
+are not read.  All turns of one conversation are put together in one task and are a list there: a conversation is
+the unit of the format, and a single one has to fit into a task's memory.
 """
 
 from __future__ import annotations

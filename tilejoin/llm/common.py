@@ -7,7 +7,6 @@ pyarrow knows works; for local or mounted folders the files are memory-mapped.
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 from urllib.parse import unquote, urlparse
 
@@ -17,6 +16,8 @@ import pyarrow.fs as pafs
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..storage import plan_bytes, scratch  # noqa: F401
+
 #: Splitting on these bytes is what ``bytes.split()`` does: space and 0x09-0x0D.
 EMPTY = b""
 
@@ -25,23 +26,6 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The shared folder of the session; a temporary one only in local mode without a setting."""
-    sc = spark.sparkContext
-    base = sc.getConf().get("spark.checkpoint.dir", None) or sc.getCheckpointDir()
-    if not base:
-        if not sc.master.startswith("local"):
-            raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
-        base = tempfile.mkdtemp(prefix="tilejoin-shared-")
-        sc.setCheckpointDir(base)
-    return base.rstrip("/")
-
-
-def scratch(spark: SparkSession, tag: str) -> str:
-    """A new, unused path in the shared folder."""
-    return f"{shared_dir(spark)}/{tag}-{uuid.uuid4().hex}"
-
-
 def materialize(df: DataFrame, tag: str) -> DataFrame:
     """Cut the lineage: write to the shared folder and read back."""
     spark = df.sparkSession

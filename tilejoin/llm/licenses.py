@@ -11,8 +11,9 @@ count as unknown too.
 
 Paragraphs without a telling license word or an n-gram of a template cannot score above "none" and are passed over.
 
-Defined results: null or empty text has no license; repeated lines count each; many families in one text are
-listed in order of name.
+Defined results: null or empty text has no license; repeated lines and repeated rows count each; many families in one text
+are listed in order of name; texts are read whole, however long; an empty table gives an empty one.  Columns of the
+input pass through; one with the name of a new column needs ``prefix``, else ``scan`` raises.
 """
 
 from __future__ import annotations
@@ -203,6 +204,8 @@ def scan(docs: DataFrame, text_col: str = "text", prefix: str = "") -> DataFrame
     """The columns of ``docs`` but the text, and n_paragraphs, n_license, n_confirmed, families, score, spans."""
     others = [c for c in docs.columns if c != text_col]
     extra = [T.StructField(prefix + n, t) for n, t in FOUND] + [T.StructField(prefix + "spans", T._parse_datatype_string(SPANS))]
+    if {f.name for f in extra} & set(others):
+        raise ValueError("a column has the name of a new one; give a prefix")
     schema = T.StructType([docs.schema[c] for c in others] + extra)
     span_type = pa.list_(pa.struct([("line", pa.int32()), ("family", pa.string()), ("score", pa.float64()), ("confirmed", pa.bool_())]))
 

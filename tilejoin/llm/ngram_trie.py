@@ -44,7 +44,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import map_file, mix64, put_file, remainder, scratch, texts
+from .common import map_file, mix64, plan_bytes, put_file, remainder, scratch, texts
 from .eliasfano import EliasFano, encode
 from .lexicon import dump, load
 
@@ -408,12 +408,6 @@ def opened(meta: dict) -> Trie:
     return _TRIES[meta["path"]]
 
 
-def plan_bytes(df: DataFrame) -> int:
-    """Bytes of a frame by the optimizer's estimate, no job; 0 where it has none."""
-    size = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
-    return size if size < 1 << 60 else 0
-
-
 def by_part(blocks: DataFrame, parts: int, fn, names: list[str]) -> DataFrame:
     """``fn(part, blocks)`` on the packed blocks of each part, a task a part whatever the session's partitions."""
 
@@ -435,7 +429,7 @@ def train(docs: DataFrame, text_col: str = "text", mu: float = MU, shard_tokens:
     spark = docs.sparkSession
     path = scratch(spark, "ngrams")
     docs = docs.select(F.col(text_col).alias("text"))
-    buckets = max(1, int(spark.conf.get("spark.sql.shuffle.partitions")), -(-plan_bytes(docs) // BUCKET_BYTES))
+    buckets = max(1, int(spark.conf.get("spark.sql.shuffle.partitions")), -(-(plan_bytes(docs) or 0) // BUCKET_BYTES))
 
     def count_words(batches):
         total: Counter = Counter()
