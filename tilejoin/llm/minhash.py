@@ -6,9 +6,9 @@
 3. Minima are cut into bands; classes that agree on a whole band share a bucket.  Small buckets
    propose all their pairs.  In a larger one every member is compared with three centres: the
    member that agrees with most others over all bands, one at random, and the smallest.  Linked members
-   are one cluster.  Buckets that still hold several clusters are dealt into blocks; each pair of blocks
-   compares all its full sets across clusters by products of incidence matrices and hands on only links
-   that join clusters.  So no link is lost to a cap, and no row is made for a pair that isn't one.
+   are one cluster.  In buckets that still hold several clusters, the members outside the largest meet all members,
+   dealt into blocks; each pair of blocks compares full sets across clusters by products of incidence
+   matrices and hands on only links that join clusters.  So no link is lost to a cap, and no row is made for a pair that isn't one.
 4. Pairs whose signatures agree on clearly too few minima are dropped.  For the others the full
    shingle sets are compared: ``100 * common >= percent * union`` decides.
 5. Alternating large-star and small-star turn links into components.
@@ -248,41 +248,46 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
 def across(members: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """Links between different clusters of the same bucket: (a, b), enough of them to join what is joined.
 
-    ``members``: band, doc_id, cluster.  Every two members of a bucket meet in the task of their two blocks.
+    ``members``: band, doc_id, cluster.  A link between clusters has an end outside the bucket's largest cluster, so the
+    members outside meet all members, block by block: where one cluster has nearly all of a bucket, the work and
+    the copies grow with the bucket and not with its square.
     """
     members = materialize(members, "open")
-    sizes = materialize(members.groupBy("band").agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("blocks")), "sizes")
-    dealt = members.join(sizes, "band").withColumn("block", F.pmod(F.xxhash64("doc_id", "band"), F.col("blocks")).cast("int"))
-    dealt = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    dealt = dealt.select("band", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), "block", "doc_id", "cluster").join(sets, "doc_id")
+    counted = members.groupBy("band", "cluster").agg(F.count("*").alias("n"))
+    sizes = counted.groupBy("band").agg(F.max_by("cluster", F.struct("n", "cluster")).alias("top"), F.ceil(F.sum("n") / BLOCK).cast("int").alias("all"), F.ceil((F.sum("n") - F.max("n")) / BLOCK).cast("int").alias("some"))
+    known = members.join(materialize(sizes, "sizes"), "band")
+    place = lambda n: F.pmod(F.xxhash64("doc_id", "band"), F.col(n)).cast("int")
+    every = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
+    outside = known.filter("cluster <> top").select("band", place("some").alias("i"), every("all").alias("j"), F.lit(True).alias("outside"), "doc_id", "cluster")
+    all_ = known.select("band", every("some").alias("i"), place("all").alias("j"), F.lit(False).alias("outside"), "doc_id", "cluster")
+    dealt = outside.unionByName(all_).join(sets, "doc_id")
 
     def run(table: pa.Table) -> pa.Table:
-        docs, clusters, block, items = (table.column(c).to_pylist() for c in ("doc_id", "cluster", "block", "items"))
-        links = join_clusters(docs, clusters, [np.frombuffer(x, np.uint64) for x in items], np.array(block), percent)
+        docs, clusters, outside, items = (table.column(c).to_pylist() for c in ("doc_id", "cluster", "outside", "items"))
+        links = join_clusters(docs, clusters, [np.frombuffer(x, np.uint64) for x in items], np.array(outside), percent)
         return pa.Table.from_arrays([pa.array([a for a, _ in links], pa.int64()), pa.array([b for _, b in links], pa.int64())], names=["a", "b"])
 
     return dealt.groupBy("band", "i", "j").applyInArrow(run, "a bigint, b bigint")
 
 
-def join_clusters(docs: list[int], clusters: list[int], sets: list[np.ndarray], block: np.ndarray, percent: int) -> list[tuple[int, int]]:
-    """Close pairs that join clusters.  Pairs inside a block count only where one block is all there is."""
+def join_clusters(docs: list[int], clusters: list[int], sets: list[np.ndarray], outside: np.ndarray, percent: int) -> list[tuple[int, int]]:
+    """Close pairs of a row outside and one of the others that join clusters."""
     n = len(docs)
+    left, right = np.flatnonzero(outside), np.flatnonzero(~outside)
     sizes = np.array([len(x) for x in sets], np.int64)
-    names, of, seen = np.unique(np.concatenate(sets), return_inverse=True, return_counts=True)
+    _, of, seen = np.unique(np.concatenate(sets), return_inverse=True, return_counts=True)
     row = np.repeat(np.arange(n), sizes)
     common_items = seen[of] > 1  # an item of one set alone is in no intersection
     row, of = row[common_items], np.cumsum(seen > 1)[of[common_items]] - 1
-    common = np.zeros((n, n), np.float32)
+    common = np.zeros((len(left), len(right)), np.float32)
     for lo in range(0, int((seen > 1).sum()), 4096):
         inside = (of >= lo) & (of < lo + 4096)
         part = np.zeros((n, 4096), np.float32)
         part[row[inside], of[inside] - lo] = 1
-        common += part @ part.T
+        common += part[left] @ part[right].T
     common = common.astype(np.int64)
     cluster = np.unique(np.array(clusters), return_inverse=True)[1]
-    close = (100 * common >= percent * (sizes[:, None] + sizes[None, :] - common)) & (cluster[:, None] != cluster[None, :])
-    if len(set(block.tolist())) > 1:
-        close &= block[:, None] != block[None, :]
+    close = (100 * common >= percent * (sizes[left][:, None] + sizes[right][None, :] - common)) & (cluster[left][:, None] != cluster[right][None, :])
     parent = list(range(n))
 
     def root(x: int) -> int:
@@ -292,7 +297,8 @@ def join_clusters(docs: list[int], clusters: list[int], sets: list[np.ndarray],
         return x
 
     links = []
-    for x, y in np.argwhere(np.triu(close, 1)).tolist():
+    for x, y in np.argwhere(close).tolist():
+        x, y = left[x], right[y]
         a, b = root(cluster[x]), root(cluster[y])
         if a != b:
             parent[max(a, b)] = min(a, b)
