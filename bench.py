@@ -2,7 +2,7 @@
 
 Each query runs to a noop sink, so all blocks are built and nothing is written.  ``wide_*`` join stored tables of vectors in
 blocks of 100 x 100, where the baseline has its published numbering; ``speedups`` are join-then-block over fused.
-Rounds over all queries go on until BENCH_RUNS (7) or BENCH_SECONDS (300) are reached, and medians count.  ``report`` has
+Rounds over all queries go on until BENCH_RUNS (7) or BENCH_SECONDS (180) are reached, and medians count.  ``report`` has
 the model trained on measured sweeps, its choices for other joins, phase times and resistance to skew
 (BENCH_REPORT=0 leaves it out).
 """
@@ -23,12 +23,9 @@ os.environ["PYTHONPATH"] = ROOT + os.pathsep + os.environ.get("PYTHONPATH", "")
 SF_DIR = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
 RUNS = int(os.environ.get("BENCH_RUNS", "7"))
-SECONDS = float(os.environ.get("BENCH_SECONDS", "300"))
+SECONDS = float(os.environ.get("BENCH_SECONDS", "180"))
 
-HEADLINES = [
-    "flagship_part_lineitem_blocks", "w2_baseline_dense", "w2_early_dense", "w2_late_dense", "w3_baseline_dense", "w3_early_dense", "w3_late_dense", "w4_w2_baseline_dense", "w4_w2_late_dense",
-    "w2_late_sparse", "w7_s10_baseline", "w7_s10", "gram_blocks", "row_index_assignment", "agg_cube_flags",
-]
+HEADLINES = ["flagship_part_lineitem_blocks", "w2_early_dense", "w2_late_dense", "w3_late_dense", "w2_late_sparse", "w7_s10_baseline", "w7_s10", "gram_blocks", "row_index_assignment", "agg_cube_flags"]
 STRATEGIES = ("baseline", "late", "early")
 
 
@@ -85,8 +82,8 @@ def main() -> None:
             break
     seconds = {n: round(median(t), 3) for n, t in took.items()}
     ratio = lambda a, b: round(seconds[a] / seconds[b], 2)
-    pairs = [(f"{w}_baseline", f"{w}_{s}") for w in wide_cases() for s in ("late", "early")] + [(f"{w}_baseline_dense", f"{w}_{s}_dense") for w in ("w2", "w3", "w4_w2") for s in ("late", "early")] + [("w7_s10_baseline", "w7_s10")]
-    speedups = {b.removesuffix("_dense"): ratio(a, b) for a, b in pairs if a in seconds and b in seconds}
+    pairs = [(f"{w}_baseline", f"{w}_{s}") for w in wide_cases() for s in ("late", "early")] + [("w7_s10_baseline", "w7_s10")]
+    speedups = {b: ratio(a, b) for a, b in pairs if a in seconds and b in seconds}
     out = {"metric": "total_seconds", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "speedups": speedups, "rounds": min(map(len, took.values())), "sf": SF_DIR.rstrip("/").rpartition("sf")[2]}
     if os.environ.get("BENCH_REPORT", "1") != "0":
         out["report"] = report(spark)

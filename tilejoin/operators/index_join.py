@@ -11,15 +11,18 @@ from __future__ import annotations
 from dataclasses import dataclass
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..storage import materialize, materialize_all
+from ..storage import materialize, materialize_all, plan_bytes
 from .prefix import prefix_sum, rank_in_key, row_numbers
 
 #: Key views up to so many rows may be joined on the driver.
 DRIVER_ROWS = 5_000_000
+#: Bytes (estimated) and rows of key views up to which the planner joins them on the driver unasked.
+SMALL_BYTES, SMALL_ROWS = 32 << 20, 1_000_000
 #: Matrix rows that one scattered run may span, unless the caller names a multiple of its block height.
 CHUNK = 4096
 
@@ -85,24 +88,55 @@ def kernel_driver(left: DataFrame, right: DataFrame, limit: int = DRIVER_ROWS) -
 
     Only for key views of checked size; larger ones raise, and the planner takes another kernel.
     """
-    spark = left.sparkSession
-    stored = []
-    for side in (left, right):
-        if side.limit(limit + 1).count() > limit:
-            raise ValueError(f"a key view has more than {limit} rows; use the runs kernel")
-        stored.append(materialize(side.orderBy("key", "tid").withColumn("__at", F.monotonically_increasing_id()), "keys"))
-    l_rows, r_rows = (f.select("key", "__at").toPandas().sort_values("__at", ignore_index=True) for f in stored)
-    counts = pd.merge(l_rows.groupby("key").size().rename("l"), r_rows.groupby("key").size().rename("r"), left_index=True, right_index=True).sort_index()
-    counts["base"] = np.concatenate([[0], np.cumsum(counts["l"] * counts["r"])[:-1]]) if len(counts) else []
+    sides = [side.select("key", "tid").limit(limit + 1).toArrow().combine_chunks() for side in (left, right)]
+    if max(t.num_rows for t in sides) > limit:
+        raise ValueError(f"a key view has more than {limit} rows; use the runs kernel")
+    ranks, distinct = key_ranks([t.column("key") for t in sides])
+    counts = [np.bincount(r, minlength=distinct) for r in ranks]
+    base = np.concatenate([[0], np.cumsum(counts[0] * counts[1])]).astype(np.int64)
     out = []
-    for rows, kept, mine, other in ((l_rows, stored[0], "l", "r"), (r_rows, stored[1], "r", "l")):
-        m = rows.join(counts, on="key", how="inner")
-        rank = m.groupby("key").cumcount()
-        base, stride = (m["base"] + rank * m["r"], 1) if mine == "l" else (m["base"] + rank, m["r"])
-        made = pd.DataFrame({"__at": m["__at"], "base": base, "count": m[other], "stride": stride}).astype("int64")
-        known = spark.createDataFrame(made if len(made) else [], "__at bigint, base bigint, count bigint, stride bigint")
-        out.append(_runs(kept.select("__at", "tid").join(known, "__at")))
-    return Matches(out, int((counts["l"] * counts["r"]).sum()), "driver")
+    for i, (rows, rank) in enumerate(zip(sides, ranks)):
+        leaves = enumerate_leaves(rows.column("tid"))
+        by_tid = pc.sort_indices(pa.table(dict(leaves)), sort_keys=[(n, "ascending") for n, _ in leaves], null_placement="at_start").to_numpy()
+        order = by_tid[np.argsort(rank[by_tid], kind="stable")]
+        key = rank[order]
+        nth = np.arange(len(key)) - (np.cumsum(counts[i]) - counts[i])[key]
+        n_right, other = counts[1][key], counts[1 - i][key]
+        found = np.flatnonzero(other)
+        first = base[key] + (nth * n_right if i == 0 else nth)
+        stride = np.ones(len(key), np.int64) if i == 0 else n_right
+        columns = [rows.column("tid").take(pa.array(order[found])), *(pa.array(x[found].astype(np.int64)) for x in (first, other, stride))]
+        made = left.sparkSession.createDataFrame(pa.table(dict(zip(("tid", "base", "count", "stride"), columns))))
+        # What the driver held may go to every task; longer runs are a table, which knows its size.
+        out.append(_runs(made).hint("broadcast") if len(found) <= SMALL_ROWS else materialize(_runs(made), "runs"))
+    return Matches(out, int(base[-1]), "driver")
+
+
+def key_ranks(columns: list[pa.ChunkedArray]) -> tuple[list[np.ndarray], int]:
+    """Place of each row's key among all keys in order, and how many there are."""
+    codes = pa.chunked_array([c for col in columns for c in col.chunks], columns[0].type).combine_chunks().dictionary_encode()
+    codes = codes.combine_chunks() if isinstance(codes, pa.ChunkedArray) else codes
+    place = np.empty(len(codes.dictionary), np.int64)
+    place[pc.sort_indices(codes.dictionary).to_numpy()] = np.arange(len(place))
+    rank = place[codes.indices.to_numpy()] if len(codes) else np.empty(0, np.int64)
+    cut = len(columns[0])
+    return [rank[:cut], rank[cut:]], len(place)
+
+
+def enumerate_leaves(column, name: str = "c") -> list[tuple[str, pa.Array]]:
+    """Simple columns of a nested one, in the order by which structs compare."""
+    column = column.combine_chunks() if isinstance(column, pa.ChunkedArray) else column
+    if not pa.types.is_struct(column.type):
+        return [(name, column)]
+    return [leaf for i, child in enumerate(column.flatten()) for leaf in enumerate_leaves(child, f"{name}.{i}")]
+
+
+def small_enough(views: list[DataFrame]) -> bool:
+    """Whether two key views may be joined on the driver: small by the optimizer's estimate, keys that Arrow orders alike."""
+    if dict(views[0].dtypes)["key"] not in ("tinyint", "smallint", "int", "bigint", "string", "date") or dict(views[0].dtypes)["key"] != dict(views[1].dtypes)["key"]:
+        return False
+    sizes = [plan_bytes(v) for v in views]
+    return None not in sizes and max(sizes) <= SMALL_BYTES
 
 
 def kernel_theta(left: DataFrame, right: DataFrame, predicate: Column, bands: tuple[str, str, float] | None = None, chunk: int = CHUNK) -> Matches:

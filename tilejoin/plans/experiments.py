@@ -6,12 +6,14 @@ Payloads are stored vectors, so the baseline moves them through its join and the
 from __future__ import annotations
 
 from dataclasses import dataclass, replace
+from statistics import median
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .. import metrics
 from ..functions.vectorize import Vectorizer
+from ..operators.prefix import partitions_of
 from ..shape import BlockShape
 from ..storage import materialize
 from . import cost
@@ -58,7 +60,9 @@ def store(spark: SparkSession, sf_dir: str, w: W.Workload) -> Stored:
         if filtered_by:
             keyed = keyed.join(df.select(*tids, *filtered_by), tids)
         vector: Column = Vectorizer.formula(tids[0], width, w.layout, shift).build(keyed)
-        frames.append(materialize(keyed.withColumn("payload", vector), "wide"))
+        # As many files as tasks: the given tables are single files, which one task would read.
+        dealt = keyed.withColumn("payload", vector).repartition(partitions_of(keyed), *tids)
+        frames.append(materialize(dealt, "wide"))
     return Stored(w, frames)
 
 
@@ -77,21 +81,33 @@ def test_cases() -> dict[str, W.Workload]:
     return {f"repeats_{m}": replace(W.repeats(m), shape=SHAPE, d_p=100) for m in (2, 4)} | {f"selective_{s}": replace(W.selective(s, 100, 30), shape=SHAPE) for s in (50, 10)}
 
 
-def measure(spark: SparkSession, name: str, stored: Stored, strategy: str, runs: int = 1) -> dict:
+def work_of(stored: Stored) -> tuple[cost.JoinStats, dict[str, tuple[float, float]]]:
+    """Sizes of a case and the (bytes, tuples) that its counters predict for the fused strategies."""
+    j = stored.join()
+    return j.stats(), cost.work(cost.exact(j.match().runs, j.meta()), j.meta())
+
+
+def measure(spark: SparkSession, name: str, stored: Stored, strategy: str, runs: int = 1, work: tuple | None = None) -> dict:
     """One case by one strategy: median seconds, shuffled bytes and records, and the work that the model sees."""
-    j = stored.join(strategy=strategy)
-    stats, at = j.stats(), cost.work(cost.exact(j.match().runs, j.meta()), j.meta())
-    moved = metrics.shuffle(spark, lambda: metrics.to_noop(stored.blocks(strategy)))
-    seconds = metrics.timed(lambda: stored.blocks(strategy), runs)
+    stats, at = work or work_of(stored)
+    seconds = []
+
+    def once() -> None:
+        seconds.append(metrics.timed(lambda: stored.blocks(strategy), 1))
+
+    moved = metrics.shuffle(spark, once)
+    for _ in range(runs - 1):
+        once()
     planned = at.get(strategy, (0.0, 0.0))
-    return {"case": name, "strategy": strategy, "seconds": seconds, "bytes": planned[0], "tuples": planned[1], "shuffle_bytes": moved["bytes"], "shuffle_records": moved["records"], "stats": stats}
+    return {"case": name, "strategy": strategy, "seconds": median(seconds), "bytes": planned[0], "tuples": planned[1], "shuffle_bytes": moved["bytes"], "shuffle_records": moved["records"], "stats": stats}
 
 
 def runs_of(spark: SparkSession, sf_dir: str, cases: dict[str, W.Workload], strategies=FUSED, runs: int = 1) -> list[dict]:
     out = []
     for name, w in cases.items():
         stored = store(spark, sf_dir, w)
-        out += [measure(spark, name, stored, s, runs) for s in strategies]
+        work = work_of(stored)
+        out += [measure(spark, name, stored, s, runs, work) for s in strategies]
     return out
 
 
@@ -107,7 +123,8 @@ def model_report(spark: SparkSession, sf_dir: str, runs: int = 1, train: dict |
     chosen = {}
     for name, w in (test or test_cases()).items():
         stored = store(spark, sf_dir, w)
-        seen += [measure(spark, name, stored, s, runs) for s in FUSED]
+        work = work_of(stored)
+        seen += [measure(spark, name, stored, s, runs, work) for s in FUSED]
         chosen[name] = stored.join(strategy="auto", model=model).plan()[0]
     return {"model": model, "runs": learned + seen, "train": cost.evaluate(model, learned), "test": cost.evaluate(model, seen), "chosen": chosen}
 

@@ -92,10 +92,10 @@ def doc_label_blocks(spark, d):
 
 # -- strategies and kernels -----------------------------------------------------------
 FACT_OPTIONS = {
-    "fused_late_cells": {"strategy": "late"}, "fused_early_cells": {"strategy": "early"}, "fused_early_merge_all": {"strategy": "early", "merge": "all"}, "fused_late_packed": {"strategy": "late", "pack": True},
+    "fused_late_cells": {"strategy": "late", "kernel": "runs"}, "fused_early_cells": {"strategy": "early", "kernel": "runs"}, "fused_early_merge_all": {"strategy": "early", "merge": "all"}, "fused_late_packed": {"strategy": "late", "pack": True},
     "baseline_cells": {"strategy": "baseline"}, "baseline_partition_buffer": {"strategy": "baseline", "buffer": "partition"}, "kernel_driver_cells": {"strategy": "late", "kernel": "driver"},
-    "kernel_pairs_cells": {"strategy": "late", "kernel": "pairs"}, "kernel_runs_cells": {"strategy": "early", "kernel": "runs"}, "publish_broadcast": {"strategy": "late", "publish": "broadcast"},
-    "publish_shuffle": {"strategy": "late", "publish": "shuffle"}, "publish_sliced": {"strategy": "late", "publish": "sliced"}, "auto_strategy": {"strategy": "auto"},
+    "kernel_pairs_cells": {"strategy": "late", "kernel": "pairs"}, "kernel_runs_cells": {"strategy": "early", "kernel": "runs"}, "publish_broadcast": {"strategy": "late", "kernel": "runs", "publish": "broadcast"},
+    "publish_shuffle": {"strategy": "late", "kernel": "runs", "publish": "shuffle"}, "publish_sliced": {"strategy": "late", "kernel": "runs", "publish": "sliced"}, "auto_strategy": {"strategy": "auto"},
 }
 for _name, _options in FACT_OPTIONS.items():
     matrix_query(_name, W.BORDER, **_options)
@@ -118,7 +118,8 @@ def workload_queries(name, w: W.Workload, strategies=("late", "early", "baseline
         if s == "baseline":
             query(name(s), w.by_column_sql())(lambda spark, d: W.by_column(w.matrix(spark, d, strategy="baseline", row_order="as_joined")))
         else:
-            matrix_query(name(s), w, strategy=s)
+            # Skewed keys go through the distributed kernel however small the tables are.
+            matrix_query(name(s), w, strategy=s, **({"kernel": "runs"} if w.skew else {}))
 
 
 #: Widths of the side that is scaled; the other has 50 columns.  The first has its width in no name.
@@ -293,7 +294,7 @@ _RUNS = """WITH c AS (SELECT k, l, r, sum(l * r) OVER (ORDER BY k) - l * r AS ba
 
 def _runs(side: int):
     def f(spark, d):
-        m = W.BORDER.join(spark, d).match()
+        m = W.BORDER.join(spark, d, kernel="runs").match()
         return m.runs[side].select(F.col("tid.pos").getField("c_custkey" if side == 0 else "o_orderkey").alias("id"), "base", "count", "stride")
 
     return f
@@ -473,7 +474,7 @@ def join_size_approximate(spark, d):
 @query("skew_group_bound", "SELECT true AS bounded")
 def skew_group_bound(spark, d):
     """Under a power-law key no block gets more splits than its rows from each side."""
-    j = W.CASES["w4_skew"].join(spark, d)
+    j = W.CASES["w4_skew"].join(spark, d, kernel="runs")
     meta = j.meta()
     s = [blocks.late_split(f, meta, i) for i, f in enumerate(j.fragments())]
     most = s[0].unionByName(s[1]).groupBy("blk_row", "blk_col").count().agg(F.max("count").alias("m"))
