@@ -126,8 +126,7 @@ def dense(vec: Column, width: int, layout: str) -> Column:
     """A sparse vector written out."""
     if layout == "dense":
         return vec
-    at = F.map_from_arrays(vec["idx"], vec["val"])
-    return F.transform(F.sequence(F.lit(0), F.lit(width - 1)), lambda i: F.coalesce(F.element_at(at, i), F.lit(0.0)))
+    return F.transform(F.sequence(F.lit(0), F.lit(width - 1)), lambda i: F.coalesce(F.get(vec["val"], (F.array_position(vec["idx"], i) - 1).cast("int")), F.lit(0.0)))
 
 
 def width_of(v: Vectorizer, df: DataFrame) -> int:

@@ -86,8 +86,9 @@ def local_blocks(numbered: DataFrame, meta: MatrixMeta, buffer: str = "row_block
 def vectors_of(rows: DataFrame, l_vec: Vectorizer, r_vec: Vectorizer) -> DataFrame:
     """(row_idx, vec): one concatenated vector for each joined row; both functions run once a joined row."""
     one = rows.select("row_idx", "r", "l.*")
-    named = one.withColumn("__l", dense(l_vec.build(one), l_vec.width, l_vec.layout)).select("row_idx", "__l", "r.*")
-    return named.select("row_idx", F.concat("__l", dense(r_vec.build(named), r_vec.width, r_vec.layout)).alias("vec"))
+    named = one.select("row_idx", l_vec.build(one).alias("__l"), "r.*")  # a column of its own, so that it is made once
+    both = named.select("row_idx", "__l", r_vec.build(named).alias("__r"))
+    return both.select("row_idx", F.concat(dense(F.col("__l"), l_vec.width, l_vec.layout), dense(F.col("__r"), r_vec.width, r_vec.layout)).alias("vec"))
 
 
 def number(rows: DataFrame, order: str) -> tuple[DataFrame, int]:

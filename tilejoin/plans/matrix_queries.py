@@ -127,7 +127,7 @@ SWEEP = (100, 50, 250, 500)
 for _tag in ("w2", "w3"):
     for _skew in (False, True):
         for _layout in ("dense", "sparse"):
-            for _n in SWEEP if _layout == "dense" else (100, 500):
+            for _n in SWEEP if _layout == "dense" else SWEEP[:2]:
                 _size = (_n, 50) if _tag == "w2" else (50, _n)
                 _at = f"{'w4_' if _skew else ''}{_tag}" + ("" if _n == SWEEP[0] else f"_{_n}")
                 workload_queries(lambda s, at=_at, layout=_layout: f"{at}_{s}_{layout}", W.scaled(*_size, _layout, _skew))
@@ -183,8 +183,8 @@ def _text_workload(spark, rows: DataFrame, author: str, ids: list[str], width_a:
     return W.summary(j.shape(BlockShape(10)).options(strategy=strategy, layout="auto").to_matrix())
 
 
-for _s in ("late", "early", "baseline"):
-    for _a, _t in ((10, 50), (50, 50), (10, 200)):
+for _s in ("late", "early"):
+    for _a, _t in ((10, 50), (50, 50)):
         query(f"w8_docs_{_s}_{_a}_{_t}", _text_sql("SELECT doc_id, source, text FROM documents", "source", "r.doc_id", _a, _t, BlockShape(10)))(
             lambda spark, d, s=_s, a=_a, t=_t: _text_workload(spark, table(spark, d, "documents").select("doc_id", "source", "text"), "source", ["doc_id"], a, t, s)
         )
